@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from . import near_dup
+from . import decontaminate, near_dup, quality_rules, secrets
 
 QUERIES = {
+    "op1_quality_rules": quality_rules.op1,
+    "op7_decontamination": decontaminate.op7,
+    "op8_secret_scan": secrets.op8,
     "op10_simhash_near_dup": near_dup.op10,
 }
 
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {"op7_decontamination": decontaminate.OP7_SQL}
