@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontaminate, near_dup, quality_rules, secrets
+from . import bpe, decontaminate, near_dup, quality_rules, secrets, token_rollup
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1,
+    "op5_token_counts": token_rollup.op5,
     "op7_decontamination": decontaminate.op7,
     "op8_secret_scan": secrets.op8,
+    "op9_bpe": bpe.op9,
     "op10_simhash_near_dup": near_dup.op10,
 }
 
