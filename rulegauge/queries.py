@@ -1,4 +1,6 @@
 """Registry of the library's queries and of their SQL."""
 
-QUERIES: dict = {}
-SQL: dict[str, str] = {}
+from .workloads import methods
+
+QUERIES: dict = {**methods.Q}
+SQL: dict[str, str] = {**methods.S}
