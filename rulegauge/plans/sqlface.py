@@ -49,7 +49,7 @@ def exact_sql(source: str, rule: Rule) -> str:
     return f"""
 with rel as ({source}),
 scoped as (select {", ".join([*rule.lhs, *rule.rhs])} from rel),
-t as (select {x}, {y}, count(*) as n from scoped where {scope_sql(rule)} group by {x}, {y}),
+t as (select {x}, {y}, count(*) as n from scoped s where {scope_sql(rule)} group by {x}, {y}),
 g as (select {x}, sum(n) as n_x, coalesce(max(case when {admissible_sql(rule)} then n end), 0) as kept from t group by {x})
 select cast((select count(*) from rel) as bigint) as n, cast(coalesce(sum(n_x), 0) as bigint) as scope_rows, count(*) as groups,
        cast(coalesce(sum(kept), 0) as bigint) as keepers, round(cast(sum(kept) as double) / cast(sum(n_x) as double), 6) as confidence

@@ -16,7 +16,8 @@ def source(spark: SparkSession, path: str, schema=None, ts: str = "ts", files_pe
     reader = spark.readStream.schema(schema)
     if files_per_batch:
         reader = reader.option("maxFilesPerTrigger", files_per_batch)
-    out = reader.parquet(path)
+    # a pattern instead of a plain path: a stream over a single file has no base folder otherwise
+    out = reader.parquet(path[:-1] + f"[{path[-1]}]")
     return out.withColumn(ts, F.col(ts).cast("timestamp"))
 
 
