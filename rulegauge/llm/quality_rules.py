@@ -69,17 +69,23 @@ def repeated_lines(text: Column) -> Column:
     return let(lines, lambda a: F.size(a) - F.size(F.array_distinct(a))).cast("long")
 
 
-#: Names and expressions of the shares that rules put thresholds on.
-FEATURES = {
-    "n_words": F.col("n_words").cast("double"),
-    "word_length": F.col("word_chars") / F.greatest("n_words", F.lit(1)),
-    "symbol_share": F.col("n_symbols") / F.greatest("word_chars", F.lit(1)),
-    "line_repeats": F.col("n_dup_lines") / F.greatest("n_words", F.lit(1)),
-    "word_repeats": F.col("n_repeat_words") / F.greatest("n_words", F.lit(1)),
-    "upper_share": F.col("n_upper") / F.greatest("word_chars", F.lit(1)),
-    "letter_share": F.col("n_letters") / F.greatest("word_chars", F.lit(1)),
-    "distinct_share": F.col("n_distinct") / F.sqrt(F.greatest("n_words", F.lit(1))),
-}
+#: Names of the shares that rules put thresholds on.
+FEATURES = ("n_words", "word_length", "symbol_share", "line_repeats", "word_repeats", "upper_share", "letter_share", "distinct_share")
+
+
+def feature(name: str) -> Column:
+    """A share from the columns of ``statistics``."""
+    per_word, per_char = F.greatest("n_words", F.lit(1)), F.greatest("word_chars", F.lit(1))
+    return {
+        "n_words": lambda: F.col("n_words").cast("double"),
+        "word_length": lambda: F.col("word_chars") / per_word,
+        "symbol_share": lambda: F.col("n_symbols") / per_char,
+        "line_repeats": lambda: F.col("n_dup_lines") / per_word,
+        "word_repeats": lambda: F.col("n_repeat_words") / per_word,
+        "upper_share": lambda: F.col("n_upper") / per_char,
+        "letter_share": lambda: F.col("n_letters") / per_char,
+        "distinct_share": lambda: F.col("n_distinct") / F.sqrt(per_word),
+    }[name]()
 
 
 def statistics(docs: DataFrame, text: str = "text") -> DataFrame:
@@ -118,7 +124,7 @@ class Condition:
         return row[self.feature] > self.cut if self.above else row[self.feature] <= self.cut
 
     def column(self) -> Column:
-        f = FEATURES[self.feature]
+        f = feature(self.feature)
         return f > self.cut if self.above else f <= self.cut
 
 
@@ -223,7 +229,7 @@ def labelled_statistics(docs: DataFrame, labels: DataFrame, bound: int = LABELLE
     picked = docs.select("doc_id", "text").join(F.broadcast(some) if n <= 50 * bound else some, F.col("doc_id") == F.col("__id"))
     rows = statistics(picked).filter(~base_failed())
     prune = F.coalesce(fold(F.col("__id"), 3) == 0, F.lit(False)).alias("prune")
-    return [r.asDict() for r in rows.select(*[e.alias(k) for k, e in FEATURES.items()], "reject", prune).collect()]
+    return [r.asDict() for r in rows.select(*[feature(k).alias(k) for k in FEATURES], "reject", prune).collect()]
 
 
 def fit(docs: DataFrame, labels: DataFrame, **how) -> DecisionList:
