@@ -54,12 +54,12 @@ def simplify(patterns: list[Pattern], names: list[str]) -> list[Pattern] | None:
     return kept
 
 
-def scope(rule: Rule, at=plain) -> Column:
-    """True for rows whose antecedent some pattern matches."""
+def scope(rule: Rule, at=plain, raw: bool = False) -> Column:
+    """True for rows whose antecedent some pattern matches; ``raw``: null instead of false is possible."""
     patterns = simplify(rule.tableau, rule.x)
     if patterns is None:
         return F.lit(True)
-    return reduce(lambda a, b: a | b, [p.test(rule.x, at) for p in patterns])
+    return reduce(lambda a, b: a | b, [p.test(rule.x, at, raw) for p in patterns])
 
 
 def matches(rule: Rule, at=plain) -> Column:

@@ -143,12 +143,16 @@ class Pattern(dict):
             if not isinstance(v, Any):
                 self[k] = v
 
-    def test(self, names: list[str], at) -> Column | None:
-        """Conjunction of the cells of ``names``; None if there is none."""
+    def test(self, names: list[str], at, raw: bool = False) -> Column | None:
+        """Conjunction of the cells of ``names``; None if there is none.
+
+        ``raw`` leaves nulls as they come out: enough for a filter, and a form
+        that readers of files understand.
+        """
         out = None
         for n in names:
             if n in self:
-                t = self[n].test(at(n))
+                t = self[n].raw(at(n)) if raw else self[n].test(at(n))
                 out = t if out is None else out & t
         return out
 

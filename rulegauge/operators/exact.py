@@ -27,7 +27,7 @@ def pairs(df: DataFrame, rule: Rule, *more) -> DataFrame:
 def in_scope(df: DataFrame, rule: Rule) -> DataFrame:
     """Rows of ``df`` that the rule applies to; the filter reaches the scan."""
     plain = {n: a for a, n in zip(rule.lhs, rule.x)}
-    return df.filter(T.scope(rule, lambda n: F.col(n) if plain.get(n, n) == n else F.expr(plain[n].rsplit(" AS ", 1)[0])))
+    return df.filter(T.scope(rule, lambda n: F.col(n) if plain.get(n, n) == n else F.expr(plain[n].rsplit(" AS ", 1)[0]), raw=True))
 
 
 def result(rule: Rule, method: str, row: DataFrame, n: Column, scope: Column, keepers: Column, confidence: Column | None = None, sampled=None, groups=None, space=None, flags=()) -> DataFrame:

@@ -184,13 +184,16 @@ class LevelSummary:
             part = held.kept(rule, r).agg(F.coalesce(F.sum(F.col("kept") / F.col("rate")), F.lit(0.0)).alias("kept"), F.count("*").alias("groups"))
             one = part if one is None else one.union(part)
         space = self.tuples.agg(F.coalesce(F.sum(bytes_of("x", self.tuples) + bytes_of("y", self.tuples) + 8), F.lit(0)).alias("space"))
+        if self.cells is not None:  # keys and cells of 8 bytes
+            space = space.crossJoin(self.cells.agg((F.count("*") * 8).alias("c"))).select((F.col("space") + F.col("c")).alias("space"))
         row = one.agg(F.median("kept").alias("kept"), F.max("groups").alias("groups")).crossJoin(space)
         if fixed or self.sample is None:
             scope = F.lit(float(self.n))
         else:
             row = row.crossJoin(self.sample.agg(F.count_if(T.scope(rule, lambda n: F.col("x")[n])).alias("hits")))
             scope = F.col("hits") * (self.n / max(self.t, 1))
-        conf = F.least(F.lit(1.0), F.try_divide(F.col("kept"), scope))
+        share = F.try_divide(F.col("kept"), scope)
+        conf = F.when(share > 1, 1.0).otherwise(share)  # an empty scope stays null
         return result(rule, method or "levels", row, F.lit(self.n), scope, F.col("kept"), conf, None, F.col("groups"), F.col("space"))
 
     def merge(self, other: LevelSummary) -> LevelSummary:
