@@ -17,8 +17,6 @@ import heapq
 import random
 import zlib
 
-import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -96,23 +94,34 @@ def _reservoir_scores(cut: DataFrame, rule: Rule, z: int) -> DataFrame:
     mark = F.hex(F.xxhash64(F.to_json("y", {"ignoreNullFields": "false"}))).alias("mark")
     few = few.select("x", F.to_json("x", {"ignoreNullFields": "false"}).alias("key"), "iv", "prio", "ok", mark)
 
-    def fold(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("iv", ascending=False, kind="stable")
-        held: list[tuple] = []  # (prio, mark, ok) in order
-        out = []
-        for iv, part in pdf.groupby("iv", sort=False):
-            held = heapq.nsmallest(z, [*held, *zip(part["prio"], part["mark"], part["ok"])])
-            if iv % 2 == 0:
-                mine, good = part["mark"].iloc[0], bool(part["ok"].iloc[0])
-                counts: dict = {}
-                for _, m, ok in held:
-                    if ok:
-                        counts[m] = counts.get(m, 0) + 1
-                own = counts.pop(mine, 0)
-                out.append((pdf["key"].iloc[0], int(iv), int(good and own > max(counts.values(), default=0))))
-        return pd.DataFrame(out, columns=["key", "iv", "score"])
-
-    return few.drop("x").groupBy("key").applyInPandas(fold, "key string, iv int, score int")
+    # sorted by iv from the end; at most 2 z rows per sampled row stand in a list
+    lists = few.drop("x").groupBy("key").agg(F.sort_array(F.collect_list(F.struct((-F.col("iv")).alias("back"), "prio", "mark", "ok"))).alias("rows"))
+
+    def fold(batches):
+        for b in batches:
+            flat = b.column(1).flatten()
+            back, prio, mark, good = (flat.field(k).to_pylist() for k in range(4))
+            keys, ivs, scores, at = [], [], [], 0
+            for key, n in zip(b.column(0).to_pylist(), b.column(1).value_lengths().to_pylist()):
+                held: list[tuple] = []  # the z rows of least priority so far
+                lo, end = at, at + n
+                while lo < end:
+                    hi = lo + 1
+                    while hi < end and back[hi] == back[lo]:
+                        hi += 1
+                    held = heapq.nsmallest(z, [*held, *zip(prio[lo:hi], mark[lo:hi], good[lo:hi])])
+                    if back[lo] % 2 == 0:
+                        counts: dict = {}
+                        for _, m, ok in held:
+                            if ok:
+                                counts[m] = counts.get(m, 0) + 1
+                        own = counts.pop(mark[lo], 0)
+                        keys.append(key), ivs.append(-back[lo]), scores.append(int(good[lo] and own > max(counts.values(), default=0)))
+                    lo = hi
+                at = end
+            yield pa.record_batch([pa.array(keys, pa.string()), pa.array(ivs, pa.int32()), pa.array(scores, pa.int32())], ["key", "iv", "score"])
+
+    return lists.mapInArrow(fold, "key string, iv int, score int")
 
 
 def _heavy_scores(cut: DataFrame, rule: Rule, capacity: int) -> DataFrame:
