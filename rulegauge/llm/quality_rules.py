@@ -227,9 +227,10 @@ def labelled_statistics(docs: DataFrame, labels: DataFrame, bound: int = LABELLE
     n = known.count()
     some = known.filter(fraction_below(F.col("__id"), bound / max(n, 1)))
     picked = docs.select("doc_id", "text").join(F.broadcast(some) if n <= 50 * bound else some, F.col("doc_id") == F.col("__id"))
-    rows = statistics(picked).filter(~base_failed())
     prune = F.coalesce(fold(F.col("__id"), 3) == 0, F.lit(False)).alias("prune")
-    return [r.asDict() for r in rows.select(*[feature(k).alias(k) for k in FEATURES], "reject", prune).collect()]
+    # a filter on the statistics would be evaluated below the join, on every document
+    rows = statistics(picked).select(*[feature(k).alias(k) for k in FEATURES], "reject", prune, base_failed().alias("failed"))
+    return [r.asDict() for r in rows.collect() if not r["failed"]]
 
 
 def fit(docs: DataFrame, labels: DataFrame, **how) -> DecisionList:
