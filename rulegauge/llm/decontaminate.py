@@ -17,7 +17,8 @@ their shingles); an item meets only documents of its own class and above, as
 smaller ones cannot hold r shingles.  Candidates are then verified by counting
 the item's distinct shingles, as words and not as hashes, in the document.
 
-Sketches and items are broadcast when they have at most ``BROADCAST`` rows and
+Sketches, items, and the candidates found (documents with their items) are
+broadcast when they have at most ``BROADCAST`` rows, which is counted, and
 joined by a shuffle beyond it.  Work is linear in the text: a passage that many
 documents share makes one candidate per document and item.
 
@@ -31,7 +32,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .base import let, table
+from .base import let, stash, table
 
 SIZE = 5
 SHARE = 0.8
@@ -110,8 +111,8 @@ def leaks(docs: DataFrame, items: DataFrame, share: float = SHARE, size: int = S
     per_len = {r["len"]: r["n"] for r in shingles.groupBy("len").agg(F.count("*").alias("n")).collect()}
     sizes, small = tuple(sorted(per_len)) or (size,), sum(per_len.values()) <= BROADCAST
     found = candidates(docs, sketches(shingles, share, sizes), sizes, small)
-    # candidates without their ids where those are null: compared null-safely
-    per_doc = found.groupBy("doc_id", "text_key").agg(F.collect_set("item_id").alias("items"))
+    per_doc = stash(found.groupBy("doc_id", "text_key").agg(F.collect_set("item_id").alias("items")))
+    per_doc = F.broadcast(per_doc) if per_doc.count() <= BROADCAST else per_doc
     wanted = docs.select(*_row_key(), "text").alias("d").join(
         per_doc.alias("c"), (F.col("d.text_key") == F.col("c.text_key")) & F.col("d.doc_id").eqNullSafe(F.col("c.doc_id"))
     )
@@ -128,7 +129,8 @@ def leaks(docs: DataFrame, items: DataFrame, share: float = SHARE, size: int = S
 
 def keep_clean(docs: DataFrame, items: DataFrame, **how) -> DataFrame:
     """Rows of ``docs`` that hold no item, with their own columns."""
-    bad = leaks(docs, items, **how).select(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key")).distinct()
+    bad = stash(leaks(docs, items, **how).select(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key")).distinct())
+    bad = F.broadcast(bad) if bad.count() <= BROADCAST else bad
     same = docs["doc_id"].eqNullSafe(F.col("__id")) & (F.xxhash64(docs["text"].cast("string")) == F.col("__key"))
     return docs.join(bad, same, "left_anti")
 

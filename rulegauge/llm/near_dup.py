@@ -44,6 +44,8 @@ SEED = 42
 PIVOTS = 32
 #: Largest cell that is searched without being refined.
 MEMBERS = 4096
+#: Most ids of kept documents that are broadcast; with more, texts are shuffled once.
+BROADCAST = 2_000_000
 FULL = (1 << 64) - 1
 _CHUNK = 1 << 15
 
@@ -219,6 +221,8 @@ def keep_one(docs: DataFrame, **how) -> DataFrame:
     found = near_duplicates(docs, **how)
     kept = stash(found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("copies")))
     once, more = kept.filter("copies = 1"), kept.filter("copies > 1")
+    if kept.count() <= BROADCAST:
+        once = F.broadcast(once)
     same = lambda side: docs["doc_id"].eqNullSafe(side["doc_id"])
     out = docs.join(once, same(once), "left_semi")
     if more.isEmpty():
