@@ -21,7 +21,8 @@ than its pairs, so output stays linear in its members.
 
 Defined cases: null text counts as empty; a text without words has fingerprint
 zero and links like any other; a null id never names a component unless all
-ids of it are null; repeated rows give repeated result rows; extra columns of
+ids of it are null; ids that are null or shared by several texts do not tie
+components together, and ``keep_one`` keeps a row of each; repeated rows give repeated result rows; extra columns of
 the input are ignored; an empty table gives an empty result.
 """
 
@@ -33,8 +34,9 @@ from math import comb
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, MapType, StructType
 
 from .base import shared_dir, stash, unstash
 
@@ -73,17 +75,24 @@ def fingerprint(text: bytes | None, size: int = SHINGLE) -> int:
     return int.from_bytes(np.packbits(2 * ones > n, bitorder="little").tobytes(), "little")
 
 
-def fingerprints(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
-    """doc_id, fp (the fingerprint's 64 bits as a signed long)."""
+def fingerprints(docs: DataFrame, size: int = SHINGLE, carry: Column | None = None) -> DataFrame:
+    """doc_id, fp (the fingerprint's 64 bits as a signed long), and row_key if ``carry`` gives one."""
 
     def run(batches):
         for b in batches:
             text = b.column(1).cast(pa.binary())
             fps = np.fromiter((fingerprint(x.as_py(), size) for x in text), np.uint64, len(text))
-            yield pa.record_batch([b.column(0), pa.array(fps.view(np.int64))], ["doc_id", "fp"])
+            yield pa.record_batch([b.column(0), pa.array(fps.view(np.int64)), *b.columns[2:]], ["doc_id", "fp", "row_key"][: b.num_columns])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, fp long")
+    more = [] if carry is None else [carry.cast("long").alias("row_key")]
+    return docs.select("doc_id", F.col("text").cast("string"), *more).mapInArrow(run, f"doc_id {kind}, fp long" + ", row_key long" * len(more))
+
+
+def row_key(docs: DataFrame) -> Column:
+    """Hash of a row's whole content; null and absent values count, and the values of nested columns by their JSON."""
+    flat = lambda f: F.to_json(F.struct(f.name)) if isinstance(f.dataType, (ArrayType, MapType, StructType)) else docs[f.name]
+    return F.xxhash64(*[x for f in docs.schema for x in (docs[f.name].isNull(), flat(f))])
 
 
 def pivots(n: int = PIVOTS) -> np.ndarray:
@@ -202,37 +211,45 @@ def components(edges: DataFrame) -> DataFrame:
         before = mark
 
 
+def rooted(distinct: DataFrame, radius: int = RADIUS, members: int = MEMBERS) -> DataFrame:
+    """``distinct`` with root, the least fingerprint of the component; never null."""
+    roots = components(links(distinct, radius, members))
+    return distinct.join(roots, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+
+
 def near_duplicates(docs: DataFrame, size: int = SHINGLE, radius: int = RADIUS, members: int = MEMBERS) -> DataFrame:
     """doc_id, fp, component_id (the least doc_id of the component), one row per input row."""
-    spark = docs.sparkSession
     rows = stash(fingerprints(docs, size))
     distinct = stash(rows.groupBy("fp").agg(F.min("doc_id").alias("least")))
-    edges = links(distinct, radius, members)
-    roots = components(edges)
-    rooted = distinct.join(roots, "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    least = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = rooted.join(least, "root").select("fp", "component_id")
+    found = rooted(distinct, radius, members)
+    least = found.groupBy("root").agg(F.min("least").alias("component_id"))
+    named = found.join(least, "root").select("fp", "component_id")
     return rows.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, **how) -> DataFrame:
-    """``docs`` with one row of each component, all columns kept."""
+def keep_one(docs: DataFrame, size: int = SHINGLE, radius: int = RADIUS, members: int = MEMBERS) -> DataFrame:
+    """``docs`` with one row of each component, all columns kept.
+
+    The row with the least id stays, a null id last, and of rows that share it
+    the one with the least ``row_key``.  A row is known by its id and that key,
+    as an id may be null or occur in several components.
+    """
     names = docs.columns
-    found = near_duplicates(docs, **how)
-    kept = stash(found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("copies")))
-    once, more = kept.filter("copies = 1"), kept.filter("copies > 1")
+    rows = stash(fingerprints(docs, size, row_key(docs)))
+    same_rows = rows.groupBy("fp", "doc_id", "row_key").agg(F.count("*").alias("copies"))
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_key", "copies")
+    distinct = stash(same_rows.groupBy("fp").agg(F.min(order).alias("best")))
+    kept = stash(rooted(distinct, radius, members).groupBy("root").agg(F.min("best").alias("best")).select("best.*"))
+    once, more = (kept.filter(x).select(F.col("doc_id").alias("__id"), F.col("row_key").alias("__key")) for x in ("copies = 1", "copies > 1"))
     if kept.count() <= BROADCAST:
         once = F.broadcast(once)
-    same = lambda side: docs["doc_id"].eqNullSafe(side["doc_id"])
-    out = docs.join(once, same(once), "left_semi")
+    same = docs["doc_id"].eqNullSafe(F.col("__id")) & (row_key(docs) == F.col("__key"))
+    out = docs.join(once, same, "left_semi")
     if more.isEmpty():
         return out.select(*names)
-    # rows that share an id: the first by its whole content stays
-    again = docs.join(more, same(more), "left_semi")
-    best = again.groupBy("doc_id").agg(F.min(F.to_json(F.struct(*[F.col(c) for c in names]))).alias("pick"))
-    again = again.withColumn("__row", F.to_json(F.struct(*[F.col(c) for c in names])))
-    again = again.join(best, again["doc_id"].eqNullSafe(best["doc_id"]) & (again["__row"] == best["pick"]), "left_semi")
-    return out.select(*names).union(again.dropDuplicates(["doc_id"]).select(*names))
+    # a row that occurs several times stays once
+    again = docs.join(more, same, "left_semi").withColumn("__key", row_key(docs))
+    return out.select(*names).union(again.dropDuplicates(["doc_id", "__key"]).select(*names))
 
 
 def op10(spark, sf_dir: str) -> DataFrame:
