@@ -17,7 +17,10 @@ settle (``seeds``): main regions against navigation, footers and the like; the
 bound on the pages it sees is ``PAGES``.
 
 Defined cases: null or empty html gives an empty text; a page without any block
-likewise; unclosed and stray tags are tolerated; repeated rows repeat; extra
+likewise; unclosed and stray tags are tolerated (script, style, title and the
+other elements of plain text run to the end of the page without an end tag, as
+in browsers; options, buttons, selects and the like end with the next block or
+the element round them); repeated rows repeat; extra
 columns are ignored.
 """
 
@@ -37,6 +40,9 @@ PAGES = 2_000
 
 # Names of the markup.
 _RAW = {"script", "style", "noscript", "template", "textarea", "title", "iframe", "svg", "math", "object", "select", "option", "button", "canvas", "audio", "video", "xmp", "noembed", "noframes"}
+# elements of plain text, which the first end tag ends, and elements that cannot hold themselves
+_PLAIN = {"script", "style", "textarea", "title", "iframe", "xmp", "noembed", "noframes"}
+_SINGLE = {"option", "select", "button", "noscript"}
 _INLINE = {"a", "abbr", "acronym", "b", "bdi", "bdo", "big", "cite", "code", "data", "del", "dfn", "em", "font", "i", "img", "ins", "kbd", "label", "mark", "q", "rp", "rt", "ruby", "s", "samp", "small", "span", "strike", "strong", "sub", "sup", "time", "tt", "u", "var", "wbr", "input"}
 _VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "param", "source", "track", "wbr"}
 _MAIN = {"article", "main"}
@@ -46,6 +52,8 @@ _ENDS_P = {"p", "div", "ul", "ol", "li", "table", "article", "section", "nav", "
 _BAD_NAME = re.compile(r"(?i)(^|[\s_-])(ad|ads|advert\w*|adv|banner|sponsor\w*|promo\w*|nav\w*|menu\w*|footer|header|masthead|sidebar\w*|side|widget\w*|cookie\w*|consent|notice\w*|gdpr|popup|modal|newsletter|subscribe\w*|signup|share|sharing|social|related|recommended|breadcrumb\w*|comment\w*|replies|reply|disqus|toolbar|pagination|pager|tags?|toc|copyright|legal|login|search)([\s_-]|$)")
 _GOOD_NAME = re.compile(r"(?i)(^|[\s_-])(article\w*|post|entry|content|story|body|main|text)([\s_-]|$)")
 _TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+_ENDS = {t: re.compile(rf"</{t}(?=[\s/>])", re.I | re.A) for t in _PLAIN}
+_BOTH = {t: re.compile(rf"<(?:/{t}(?=[\s/>])|({t})(?=[\s/>])((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>)", re.I | re.A) for t in _RAW - _PLAIN}
 _NAMES = re.compile(r"""(?:^|\s)(class|id|role|hidden|style|aria-hidden|aria-label|itemprop)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]*)))?""", re.S)
 _HIDDEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden")
 _ROLES = {"navigation", "banner", "contentinfo", "complementary", "search", "form", "dialog", "alert", "menu"}
@@ -61,6 +69,20 @@ class Block:
         self.text, self.path, self.main, self.apart, self.bad, self.good, self.linked, self.tag = text, path, main, apart, bad, good, linked, tag
 
 
+def _matched(page: str, tag: str) -> dict[int, int]:
+    """Offset of the end tag by the offset of the start tag, for the elements ``tag`` that have one."""
+    out, open_ = {}, []
+    for m in _BOTH[tag].finditer(page):
+        if not m.group(1):
+            if open_:
+                out[open_.pop()] = m.start()
+        elif not m.group(2).rstrip().endswith("/"):
+            if tag in _SINGLE:
+                open_.clear()
+            open_.append(m.start())
+    return out
+
+
 def blocks(page: str) -> list[Block]:
     """Text blocks of a page in order."""
     out: list[Block] = []
@@ -89,8 +111,8 @@ def blocks(page: str) -> list[Block]:
             if depth_a > 0:
                 linked[0] += len(text.strip())
 
-    low = None
     n = len(page)
+    ends: dict[str, dict[int, int]] = {}
     while True:
         m = _TOKEN.search(page, at)
         if not m:
@@ -108,22 +130,40 @@ def blocks(page: str) -> list[Block]:
             k = next((i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == tag), 0)
             if tag not in _INLINE:
                 flush()
-            if k and not (tag in _INLINE and any(x[0] not in _INLINE for x in stack[k + 1 :])):
+            if k and not (tag in _INLINE and any(x[0] not in _INLINE and x[0] not in _RAW for x in stack[k + 1 :])):
                 close_to(k)
             continue
         if tag in _RAW:
             if tag not in _INLINE and tag not in ("script", "style", "template", "noscript"):
                 flush()
             if not m.group(3).rstrip().endswith("/"):
-                low = low if low is not None else page.lower()
-                end = low.find(f"</{tag}", at)
-                at = n if end < 0 else (page.find(">", end) + 1 or n)
+                if tag in _PLAIN:
+                    found = _ENDS[tag].search(page, at)
+                    end = found.start() if found else n
+                else:
+                    if tag not in ends:
+                        ends[tag] = _matched(page, tag)
+                    end = ends[tag].get(m.start(), -1)
+                    k = next((i for i, x in enumerate(stack) if x[0] == tag), 0) if tag in _SINGLE else 0
+                    if k:
+                        close_to(k)
+                if end < 0:  # no end tag: dropped up to the next block or the end of the element round it
+                    flush()
+                    if stack[-1][0] not in _RAW:
+                        stack.append((tag, 0, *stack[-1][2:6], True))
+                else:
+                    at = page.find(">", end) + 1 or n
             continue
         if tag == "br":
             buffer.append(" ")
             continue
         if tag not in _INLINE:
             flush()
+            if tag not in _VOID or tag == "hr":
+                # drawings and formulas have tags of their own, which are not blocks of text
+                k = next((i for i, x in enumerate(stack) if x[0] in _RAW and (tag in _ENDS_P or x[0] not in ("svg", "math"))), 0)
+                if k:
+                    close_to(k)
             if tag in _ENDS_P:
                 k = next((i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == "p"), 0)
                 if k and not any(x[0] in ("table", "button", "object") for x in stack[k:]):

@@ -1,8 +1,8 @@
-"""Operators on rows whose ids are null, reused or shared."""
+"""Operators on rows whose ids are null, reused or shared, and on pages with broken markup."""
 
 from pyspark.sql import functions as F
 
-from rulegauge.llm import near_dup
+from rulegauge.llm import main_text, near_dup
 
 
 def test_one_row_of_each_component_whatever_its_id(spark):
@@ -17,3 +17,22 @@ def test_one_row_of_each_component_whatever_its_id(spark):
     assert kept.columns == docs.columns
     got = sorted((str(r["doc_id"]), r["text"]) for r in kept.collect())
     assert got == sorted([("None", a), ("None", b), ("3", c), ("5", d), ("8", rows[-1][1])])
+
+
+def text_of(page):
+    return [b.text for b in main_text.blocks(page)]
+
+
+def test_elements_without_end_tag_end_where_the_next_block_begins():
+    assert text_of("<p>One</p><datalist><option value=a>x<option value=b>y</datalist><p>Two</p>") == ["One", "Two"]
+    assert text_of("<div><button>Menu</div><p>One</p><button>OK</button><p>Two</p>") == ["One", "Two"]
+    assert text_of("<div><select><option>a<option>b<p>One</p></div><svg><g>x<p>Two</p>") == ["One", "Two"]
+    assert text_of("<p><span><button>Menu</span>One</p><button>A<button>B</button><p>Two</p>") == ["One", "Two"]
+    assert text_of("<object>x<object>y</object>z</object><p>One</p>") == ["One"]
+    assert text_of("<p>One</p><script>if (a</scripts>) b()</SCRIPT >Two<style>p{}") == ["One", "Two"]
+
+
+def test_raw_elements_end_at_their_end_tag_behind_characters_that_grow_in_lower_case():
+    page = "<html><head><title>" + "İ" * 25 + "</title></head><body><article><p>One</p><script>x</script><p>Two İ</p></article></body></html>"
+    assert text_of(page) == ["One", "Two İ"]
+    assert [b.main for b in main_text.blocks(page)] == [1, 1]
