@@ -24,6 +24,9 @@ documents share makes one candidate per document and item.
 
 Defined cases: null and empty texts, and items without a word, never match;
 repeated rows (same id and text) give one result; a null id is kept as null;
+an item is a pair of item_id and text, so items with a null or reused item_id are
+searched one by one and reported under it (the SQL below takes all texts of one
+item_id for one item, which is the same while ids are unique);
 a text shorter than an item's need never matches; extra columns are ignored.
 """
 
@@ -65,11 +68,12 @@ def hash_words(shingle: Column, size: int) -> Column:
 
 
 def item_shingles(items: DataFrame, size: int = SIZE) -> DataFrame:
-    """item_id, n_item (distinct shingles), len (words in each), shingle."""
-    out = items.select("item_id", plain_words(F.col("text")).alias("w")).filter(F.size("w") > 0)
+    """item_key, item_id, n_item (distinct shingles), len (words in each), shingle."""
+    key = F.xxhash64(F.col("item_id").isNull(), "item_id", F.col("text").cast("string")).alias("item_key")
+    out = items.select(key, "item_id", plain_words(F.col("text")).alias("w")).filter(F.size("w") > 0)
     out = out.withColumn("len", F.least(F.size("w"), F.lit(size)))
-    out = out.select("item_id", "len", F.array_distinct(_shingles(F.col("w"), F.col("len"), _spelled)).alias("s"))
-    return out.select("item_id", F.size("s").cast("long").alias("n_item"), "len", F.explode("s").alias("shingle"))
+    out = out.select("item_key", "item_id", "len", F.array_distinct(_shingles(F.col("w"), F.col("len"), _spelled)).alias("s"))
+    return out.select("item_key", "item_id", F.size("s").cast("long").alias("n_item"), "len", F.explode("s").alias("shingle"))
 
 
 def size_class(n: Column) -> Column:
@@ -82,13 +86,13 @@ def need(n_item: Column, share: float = SHARE) -> Column:
 
 
 def sketches(shingles: DataFrame, share: float = SHARE, sizes=(SIZE,)) -> DataFrame:
-    """item_id, least_class, h: the bottom hashes of each item that suffice."""
+    """item_key, least_class, h: the bottom hashes of each item that suffice."""
     h = None
     for k in sizes:
         h = (F if h is None else h).when(F.col("len") == k, hash_words(F.col("shingle"), k))
-    per = shingles.withColumn("h", h).groupBy("item_id", "n_item").agg(F.array_sort(F.collect_set("h")).alias("hs"))
+    per = shingles.withColumn("h", h).groupBy("item_key", "n_item").agg(F.array_sort(F.collect_set("h")).alias("hs"))
     r = need(F.col("n_item"), share)
-    return per.select("item_id", size_class(r).alias("least_class"), F.explode(F.slice("hs", 1, (F.col("n_item") - r + 1).cast("int"))).alias("h"))
+    return per.select("item_key", size_class(r).alias("least_class"), F.explode(F.slice("hs", 1, (F.col("n_item") - r + 1).cast("int"))).alias("h"))
 
 
 def _row_key() -> list[Column]:
@@ -96,13 +100,13 @@ def _row_key() -> list[Column]:
 
 
 def candidates(docs: DataFrame, sketch: DataFrame, sizes=(SIZE,), small: bool = True) -> DataFrame:
-    """doc_id, text_key, item_id of documents that share a sketch shingle with an item."""
+    """doc_id, text_key, item_key of documents that share a sketch shingle with an item."""
     w = F.col("w")
     hashes = F.concat(*[_shingles(w, k, _hashed) for k in sizes])
     rows = docs.select(*_row_key(), plain_words(F.col("text")).alias("w")).filter(F.size("w") >= min(sizes))
     rows = rows.select("doc_id", "text_key", size_class(F.size("w") - min(sizes) + 1).alias("class"), F.explode(hashes).alias("h"))
     hit = rows.join(F.broadcast(sketch) if small else sketch, "h").filter("class >= least_class")
-    return hit.select("doc_id", "text_key", "item_id").distinct()
+    return hit.select("doc_id", "text_key", "item_key").distinct()
 
 
 def leaks(docs: DataFrame, items: DataFrame, share: float = SHARE, size: int = SIZE) -> DataFrame:
@@ -111,7 +115,7 @@ def leaks(docs: DataFrame, items: DataFrame, share: float = SHARE, size: int = S
     per_len = {r["len"]: r["n"] for r in shingles.groupBy("len").agg(F.count("*").alias("n")).collect()}
     sizes, small = tuple(sorted(per_len)) or (size,), sum(per_len.values()) <= BROADCAST
     found = candidates(docs, sketches(shingles, share, sizes), sizes, small)
-    per_doc = stash(found.groupBy("doc_id", "text_key").agg(F.collect_set("item_id").alias("items")))
+    per_doc = stash(found.groupBy("doc_id", "text_key").agg(F.collect_set("item_key").alias("items")))
     per_doc = F.broadcast(per_doc) if per_doc.count() <= BROADCAST else per_doc
     wanted = docs.select(*_row_key(), "text").alias("d").join(
         per_doc.alias("c"), (F.col("d.text_key") == F.col("c.text_key")) & F.col("d.doc_id").eqNullSafe(F.col("c.doc_id"))
@@ -121,9 +125,9 @@ def leaks(docs: DataFrame, items: DataFrame, share: float = SHARE, size: int = S
     rows = wanted.select("d.doc_id", "d.text_key", "items", plain_words(F.col("text")).alias("w"))
     rows = rows.select("doc_id", "text_key", "items", F.explode(spelled).alias("shingle"))
     side = F.broadcast(shingles) if small else shingles
-    hit = rows.join(side, "shingle").filter(F.array_contains("items", F.col("item_id")))
-    out = hit.groupBy("doc_id", "text_key", "item_id", "n_item").agg(F.count_distinct("shingle").alias("n_found"))
-    out = out.filter(F.col("n_found") >= need(F.col("n_item"), share))
+    hit = rows.join(side, "shingle").filter(F.array_contains("items", F.col("item_key")))
+    out = hit.groupBy("doc_id", "text_key", "item_key", "item_id", "n_item").agg(F.count_distinct("shingle").alias("n_found"))
+    out = out.filter(F.col("n_found") >= need(F.col("n_item"), share)).drop("item_key")
     return out.withColumn("containment", F.round(F.col("n_found") / F.col("n_item"), 6))
 
 

@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from rulegauge.llm import main_text, near_dup
+from rulegauge.llm import decontaminate, main_text, near_dup
 
 
 def test_one_row_of_each_component_whatever_its_id(spark):
@@ -19,6 +19,16 @@ def test_one_row_of_each_component_whatever_its_id(spark):
     assert got == sorted([("None", a), ("None", b), ("3", c), ("5", d), ("8", rows[-1][1])])
 
 
+def test_items_without_or_with_a_reused_id(spark):
+    texts = [" ".join(f"{w}{i}" for i in range(15)) for w in "abcdefgh"]  # 11 shingles each
+    ids = [None, None, 7, 7, 7, 7, 7, 8]
+    items = spark.createDataFrame(list(zip(ids, texts)) + [(8, texts[7])], "item_id long, text string")
+    docs = spark.createDataFrame([(i, "before " + t + " after") for i, t in enumerate(texts)] + [(90, texts[2][:30] + " " + texts[3][:30])], "doc_id long, text string")
+    got = sorted((r["doc_id"], r["item_id"], r["n_item"], r["n_found"]) for r in decontaminate.leaks(docs, items).collect())
+    assert got == [(i, x, 11, 11) for i, x in enumerate(ids)]
+    assert [r["doc_id"] for r in decontaminate.keep_clean(docs, items).collect()] == [90]
+
+
 def text_of(page):
     return [b.text for b in main_text.blocks(page)]
 
