@@ -292,14 +292,18 @@ def seeds(found: list[Block]) -> list[int]:
     return [0 if b.apart or b.bad or b.linked > 0.9 * len(b.text) else 1 if b.main else -1 for b in found]
 
 
-def train(rows: np.ndarray, labels: np.ndarray, steps: int = 200, decay: float = 0.01) -> np.ndarray:
-    """Logistic regression by Newton-scaled gradient steps; prior weights where data say nothing."""
+def train(rows: np.ndarray, labels: np.ndarray, steps: int = 200, decay: float = 0.01, counts: np.ndarray | None = None) -> np.ndarray:
+    """Logistic regression by Newton-scaled gradient steps; prior weights where data say nothing.
+
+    Row i counts ``counts[i]`` times.
+    """
     prior = np.array([-0.5, 2.5, -4.0, -4.0, 1.0, 0.8, -2.0, 1.0, 0.3, -0.5])
     w = prior.copy()
     if not len(rows):
         return w
-    n = len(rows)
-    weight = np.where(labels > 0, 0.5 / max(labels.mean(), 1e-6), 0.5 / max(1 - labels.mean(), 1e-6))
+    counts = np.ones(len(rows)) if counts is None else counts
+    n, mean = counts.sum(), np.average(labels, weights=counts)
+    weight = counts * np.where(labels > 0, 0.5 / max(mean, 1e-6), 0.5 / max(1 - mean, 1e-6))
     for _ in range(steps):
         p = 1 / (1 + np.exp(-np.clip(rows @ w, -30, 30)))
         g = rows.T @ (weight * (p - labels)) / n + decay * (w - prior)
@@ -333,8 +337,7 @@ def fit(pages: DataFrame, bound: int = PAGES) -> np.ndarray:
     if not rows:
         return train(np.zeros((0, len(FEATURES))), np.zeros(0))
     x, n = np.array([r["row"] for r in rows]), np.array([r["n"] for r in rows])
-    x = np.repeat(x, np.minimum(n, 1000), axis=0)
-    return train(x[:, :-1], x[:, -1])
+    return train(x[:, :-1], x[:, -1], counts=n)
 
 
 def main_text(page: str | None, weights: np.ndarray) -> str:

@@ -1,5 +1,6 @@
 """Operators on rows whose ids are null, reused or shared, and on pages with broken markup."""
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from rulegauge.llm import decontaminate, main_text, near_dup
@@ -46,3 +47,12 @@ def test_raw_elements_end_at_their_end_tag_behind_characters_that_grow_in_lower_
     page = "<html><head><title>" + "İ" * 25 + "</title></head><body><article><p>One</p><script>x</script><p>Two İ</p></article></body></html>"
     assert text_of(page) == ["One", "Two İ"]
     assert [b.main for b in main_text.blocks(page)] == [1, 1]
+
+
+def test_weights_count_every_block(spark):
+    page = "<article>" + "<p>Some words of text, more.</p>" * 1500 + "<h2>Head</h2>" * 300 + "</article><nav>" + "<p>Menu</p>" * 40 + "</nav>"
+    pages = spark.createDataFrame([(1, "u", page)], "page_id long, url string, html string")
+    found = main_text.blocks(page)
+    rows, labels = np.round(main_text.describe(found), 1), np.array(main_text.seeds(found), float)
+    assert len(rows) == 1840
+    assert np.allclose(main_text.fit(pages), main_text.train(rows, labels), atol=1e-6)
