@@ -206,20 +206,30 @@ with l as (select event_id, user_id, ts from events where event_id % 10 = 0), r
 select l.event_id, max(r.ts) as prev_ts from l left join r on l.user_id = r.user_id and r.ts <= l.ts group by l.event_id""")
 def _(spark, sf):
     e = read(spark, sf, "events").select("event_id", "user_id", "ts")
+    # the two sides of the join are a split of all events: a tenth asks, the rest answers
     # one sorted pass per user instead of a range join: the last other row so far
     w = Window.partitionBy("user_id").orderBy("ts", F.col("event_id") % 10 == 0).rowsBetween(Window.unboundedPreceding, 0)
     seen = e.withColumn("prev_ts", F.max(F.when(F.col("event_id") % 10 != 0, F.col("ts"))).over(w))
     return seen.filter("event_id % 10 = 0").select("event_id", "prev_ts")
 
 
-@add("op_violating_pairs", "select a.o_orderkey as a, b.o_orderkey as b from orders a join orders b on a.o_custkey = b.o_custkey and a.o_orderpriority <> b.o_orderpriority and a.o_orderkey < b.o_orderkey where a.o_custkey < 20")
-def _(spark, sf):
-    o = read(spark, sf, "orders").filter("o_custkey < 20").select("o_orderkey", "o_custkey", "o_orderpriority")
+def _violating(o: DataFrame) -> DataFrame:
     a, b = o.alias("a"), o.alias("b")
     on = (F.col("a.o_custkey") == F.col("b.o_custkey")) & (F.col("a.o_orderpriority") != F.col("b.o_orderpriority")) & (F.col("a.o_orderkey") < F.col("b.o_orderkey"))
     return a.join(b, on).select(F.col("a.o_orderkey").alias("a"), F.col("b.o_orderkey").alias("b"))
 
 
+@add("op_violating_pairs_all")
+def _(spark, sf):
+    return _violating(read(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderpriority"))
+
+
+@add("op_violating_pairs", "select a.o_orderkey as a, b.o_orderkey as b from orders a join orders b on a.o_custkey = b.o_custkey and a.o_orderpriority <> b.o_orderpriority and a.o_orderkey < b.o_orderkey where a.o_custkey < 20")
+def _(spark, sf):
+    # the customers of its SQL; op_violating_pairs_all has those of all
+    return _violating(read(spark, sf, "orders").filter("o_custkey < 20").select("o_orderkey", "o_custkey", "o_orderpriority"))
+
+
 @add("op_lateral_top", "select r_regionkey, n_nationkey from (select r_regionkey, n_nationkey, row_number() over (partition by r_regionkey order by n_nationkey) as k from region join nation on n_regionkey = r_regionkey) where k <= 2")
 def _(spark, sf):
     read(spark, sf, "region").createOrReplaceTempView("rg_region")
@@ -269,10 +279,19 @@ def _(spark, sf):
     return read(spark, sf, "orders").groupBy("o_orderstatus").agg(F.round(F.median("o_totalprice"), 4).alias("med"), F.round(F.percentile("o_totalprice", 0.9), 4).alias("p90"))
 
 
+def _collected(o: DataFrame) -> DataFrame:
+    return o.groupBy("o_custkey").agg(F.array_join(F.transform(F.array_sort(F.collect_list("o_orderkey")), lambda x: x.cast("string")), ",").alias("orders"))
+
+
+@add("op_collect_sorted_all")
+def _(spark, sf):
+    return _collected(read(spark, sf, "orders"))
+
+
 @add("op_collect_sorted", "select o_custkey, string_agg(o_orderkey::varchar, ',' order by o_orderkey) as orders from orders where o_custkey < 100 group by 1")
 def _(spark, sf):
-    o = read(spark, sf, "orders").filter("o_custkey < 100")
-    return o.groupBy("o_custkey").agg(F.array_join(F.transform(F.array_sort(F.collect_list("o_orderkey")), lambda x: x.cast("string")), ",").alias("orders"))
+    # the customers of its SQL; op_collect_sorted_all has all
+    return _collected(read(spark, sf, "orders").filter("o_custkey < 100"))
 
 
 @add("op_count_min_binary")
