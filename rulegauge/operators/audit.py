@@ -30,9 +30,9 @@ def shift(line: DataFrame, lag: int = 1, threshold: float = 0.05) -> DataFrame:
 
 
 def backfill(summaries: dict, rule: Rule) -> DataFrame:
-    """batch, confidence, support of a new tableau over stored summaries of older batches."""
+    """batch, confidence, support of a new tableau over stored summaries of older batches, the one without a date last."""
     out = None
-    for batch in sorted(summaries):
+    for batch in sorted(summaries, key=lambda b: (b is None, b)):
         one = summaries[batch].estimate(rule).select(F.lit(batch).alias("batch"), "n", "support", "confidence")
         out = one if out is None else out.union(one)
     return out

@@ -507,9 +507,14 @@ def _(spark, sf):
 
 @add("audit_backfill")
 def _(spark, sf):
-    rows = retail(spark, sf).withColumn("year", F.year("l_shipdate"))
-    years = [r["year"] for r in rows.select("year").distinct().orderBy("year").limit(3).collect()]
-    held = {y: two_scan.TwoScanSummary.build(rows.filter(F.col("year") == y), RX, RY, LINE_ID, t=500) for y in years}
+    from ..plans.store import shared_dir
+
+    # the view is joined once and dealt to the batches' folders; each summary then reads its own
+    path = shared_dir(spark)
+    retail(spark, sf).select(*dict.fromkeys([*RX, *RY, *LINE_ID]), F.year("l_shipdate").alias("year")).write.partitionBy("year").parquet(path)
+    rows = spark.read.parquet(path)
+    years = [r["year"] for r in rows.select("year").distinct().collect()]  # a summary of each, however long the history
+    held = {y: two_scan.TwoScanSummary.build(rows.filter(F.col("year").eqNullSafe(F.lit(y))), RX, RY, LINE_ID, t=500) for y in years}
     return audit.backfill(held, retail_rule("economy"))
 
 

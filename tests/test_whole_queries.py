@@ -2,8 +2,11 @@
 
 import collections
 
+from pyspark.sql import functions as F
+
 from rulegauge import queries as library
 from rulegauge.sources.tables import read
+from rulegauge.sources.views import retail
 
 
 def by_customer(spark, sf):
@@ -21,3 +24,9 @@ def test_violating_pairs_of_all_customers(spark, sf):
 def test_orders_of_all_customers(spark, sf):
     want = {c: ",".join(str(k) for k in sorted(k for k, _ in rows)) for c, rows in by_customer(spark, sf).items()}
     assert max(want) >= 100 and dict(map(tuple, library.QUERIES["op_collect_sorted_all"](spark, sf).collect())) == want
+
+
+def test_backfill_covers_every_year(spark, sf):
+    rows = retail(spark, sf).groupBy(F.year("l_shipdate").alias("y")).count().collect()
+    got = library.QUERIES["audit_backfill"](spark, sf).collect()
+    assert len(rows) > 3 and {r["batch"]: r["n"] for r in got} == {r["y"]: r["count"] for r in rows}
