@@ -7,20 +7,24 @@ Deltas are summed before they are written, so a batch is as small as its
 groups.  A batch counts once its writer's success mark exists; committing the
 same batch id again changes nothing, and a batch that failed half-way is
 written anew.  ``totals`` adds up the committed batches; ``compact`` folds them
-into one, under a name that says which batches it replaces.
+into one and lists their ids beside it, so that no name grows with them.
 
 Defined cases: null source, language or version is a group of its own; null
 counts add 0; an empty batch is committed and adds nothing; groups whose
 documents and tokens have cancelled out are left out of the totals; repeated
-rows count as often as they occur.
+rows count as often as they occur; an empty table or store has no totals; texts
+of any length, null and empty ones are counted whole (the latter two as 0); ties
+do not occur; extra columns of deltas are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import fold, shared_dir, stash, table
+from .base import fold, shared_dir, table
 from .bpe import token_counts
 
 KEYS = ("source", "lang", "tokenizer")
@@ -58,9 +62,18 @@ class TokenRollup:
         names = [x.getPath().getName() for x in fs.listStatus(top)]
         return [n for n in names if fs.exists(path(f"{self.path}/{n}/_SUCCESS"))]
 
+    def _ids(self, name: str) -> set[int]:
+        """Batches that a folder stands for: its own, or those listed beside a fold."""
+        if name.startswith("batch-"):
+            return {int(name.split("-")[1])}
+        return {r["id"] for r in self.spark.read.schema("id long").parquet(f"{self.path}/ids-{name}").collect()}
+
+    def _parts(self) -> dict[str, set[int]]:
+        return {n: self._ids(n) for n in self._folders() if n.startswith(("batch-", "folded-"))}
+
     def committed(self) -> set[int]:
         """Ids of all batches that count, folded ones included."""
-        return {int(i) for n in self._folders() for i in n.split("-")[1].split("_")}
+        return set().union(*self._parts().values())
 
     def commit(self, batch_id: int, deltas: DataFrame) -> bool:
         """Adds a batch; False if it was there already."""
@@ -71,28 +84,35 @@ class TokenRollup:
         return True
 
     def totals(self) -> DataFrame:
-        folded = [n for n in self._folders() if n.startswith("folded-")]
-        gone = {int(i) for n in folded for i in n.split("-")[1].split("_")}
-        live = [n for n in self._folders() if n.startswith("batch-") and int(n.split("-")[1]) not in gone]
-        # of overlapping folds the widest counts
-        widest = [n for n in folded if not any(set(n.split("-")[1].split("_")) < set(m.split("-")[1].split("_")) for m in folded)]
-        if not (paths := [f"{self.path}/{n}" for n in live + widest]):
+        parts = self._parts()
+        # what a wider folder stands for is in it; of folders for the same batches the fold counts
+        wider = lambda n: any(parts[n] < parts[m] or parts[n] == parts[m] and n < m for m in parts)
+        live = [n for n in parts if not wider(n)]
+        if not (paths := [f"{self.path}/{n}" for n in live]):
             return self.spark.createDataFrame([], _SCHEMA)
         rows = self.spark.read.schema(_SCHEMA).parquet(*paths)
         out = rows.groupBy(*KEYS).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"))
         return out.filter((F.col("n_docs") != 0) | (F.col("n_tokens") != 0))
 
     def compact(self) -> None:
-        """Folds all committed batches into one; readers see the old ones until it is complete."""
-        ids, old = sorted(self.committed()), self._folders()
-        if len(old) < 2:
+        """Folds all committed batches into one; readers see the old ones until it is complete.
+
+        The ids of the folded batches are listed in a table beside the fold, which
+        is written first; the fold's name is a hash of them.
+        """
+        parts = self._parts()
+        if len(parts) < 2:
             return
-        name = "folded-" + "_".join(map(str, ids))
-        self.totals().coalesce(1).write.mode("overwrite").parquet(f"{self.path}/{name}")
+        ids = sorted(set().union(*parts.values()))
+        name = "folded-" + hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest()[:32]
+        if name not in parts:  # else an earlier run ended before the old folders were gone
+            self.spark.createDataFrame([(i,) for i in ids], "id long").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/ids-{name}")
+            self.totals().coalesce(1).write.mode("overwrite").parquet(f"{self.path}/{name}")
         path, fs, _ = self._fs()
-        for n in old:
+        for n in parts:
             if n != name:
                 fs.delete(path(f"{self.path}/{n}"), True)
+                fs.delete(path(f"{self.path}/ids-{n}"), True)
 
 
 def by_version(counted: DataFrame) -> DataFrame:
@@ -105,18 +125,15 @@ def op5(spark, sf_dir: str) -> DataFrame:
     """Totals after three batches: all documents come; those of fold 1 of 10 go; those of fold 2
     are cut to their first line.  The second batch is committed twice."""
     docs = table(spark, sf_dir, "documents")
-    which = F.coalesce(fold(F.col("doc_id"), 10), F.lit(-1))
-    first = F.when(which == 2, F.substring_index("text", "\n", 1))
+    docs = docs.select("source", "lang", F.coalesce(fold(F.col("doc_id"), 10), F.lit(-1)).alias("fold"), F.col("text").cast("string").alias("text"))
+    cut = docs.filter("fold = 2").withColumn("text", F.substring_index("text", "\n", 1))
     # whole texts and first lines are counted in one pass
-    both = docs.select("source", "lang", which.alias("fold"), F.explode(F.array(F.struct(F.col("text"), F.lit(0).alias("part")), F.struct(first.alias("text"), F.lit(1).alias("part")))).alias("x")).select("source", "lang", "fold", "x.text", "x.part").filter((F.col("part") == 0) | (F.col("fold") == 2))
-    counted = stash(token_counts(both).groupBy("source", "lang", "fold", "part").agg(F.count("*").alias("docs"), F.sum("n_words").alias("n_words"), F.sum("n_tokens").alias("n_tokens")))
+    counted = token_counts(docs.withColumn("cut", F.lit(False)).union(cut.withColumn("cut", F.lit(True))))
     rows = by_version(counted)
-    # pre-summed rows: each stands for ``docs`` documents
-    come = rows.filter("part = 0").select(*KEYS, F.col("docs").alias("d_docs"), F.col("n_tokens").alias("d_tokens"))
-    go = rows.filter("part = 0 and fold = 1").select(*KEYS, (-F.col("docs")).alias("d_docs"), (-F.col("n_tokens")).alias("d_tokens"))
-    signed = F.when(F.col("part") == 1, F.col("n_tokens")).otherwise(-F.col("n_tokens"))
-    change = rows.filter("fold = 2").select(*KEYS, F.lit(0).alias("d_docs"), signed.alias("d_tokens"))
+    before, after = (F.when(F.col("cut") == x, F.col("n_tokens")) for x in (False, True))
+    change = rows.filter("fold = 2").select(*KEYS, before.alias("old_tokens"), after.alias("new_tokens"))
     store = TokenRollup(spark, shared_dir(spark))
-    for batch_id, deltas in ((1, come), (2, go), (3, change), (2, go)):
+    whole = rows.filter("not cut")
+    for batch_id, deltas in ((1, inserts(whole)), (2, deletes(whole.filter("fold = 1"))), (3, revisions(change)), (2, deletes(whole.filter("fold = 1")))):
         store.commit(batch_id, deltas)
     return store.totals()

@@ -203,6 +203,14 @@ def test_batches_count_once(spark, tmp_path):
     store.compact()
     assert read() == want and store.committed() == {1, 2, 3, 4}
     assert not store.commit(3, token_rollup.revisions(change)) and read() == want
+    for i in range(100, 120):  # ids of a fold are listed, not spelled in its name
+        store.commit(1000**3 + i, token_rollup.inserts(counts.filter("n_tokens = 5")))
+    store.compact()
+    assert len(store.committed()) == 34 and read()[0] == ("a", None, "v", 21, 109)
+    assert max(map(len, store._folders())) < 60
+    (tmp_path / "store" / "batch-4" / "x").mkdir(parents=True)  # a folder without a success mark does not count
+    store.compact()
+    assert len(store.committed()) == 24
 
 
 # 6
@@ -294,7 +302,7 @@ def test_bpe(spark, sf, docs, odd):
 
     for r in Q.QUERIES["op9_bpe"](spark, sf).collect():
         assert (r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) == want(docs[r["doc_id"]]["text"])
-    for r in bpe.digests(odd, head=4).collect():
+    for r in bpe.digests(odd, chunk=8).collect():
         if r["doc_id"] is not None:
             assert (r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) == want(ODD[r["doc_id"]])
     for r in bpe.decode(bpe.encode(odd)).collect():
