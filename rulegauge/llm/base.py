@@ -7,12 +7,11 @@ stages, as ``bytes.split()``, whose white space is exactly that set.
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.store import drop, shared_dir
+
 #: Java and RE2 notation of the white space between words.
 GAP = r"[\x20\x09-\x0D]+"
 
@@ -31,39 +30,23 @@ def words(text: Column) -> Column:
     return F.array_remove(F.split(F.coalesce(text, F.lit("")), GAP), "")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """A fresh folder below ``spark.checkpoint.dir``, which all executors see.
-
-    Only a session without that setting (tests on one machine) gets a
-    temporary folder.
-    """
-    top = spark.conf.get("spark.checkpoint.dir", None)
-    if not top:
-        found = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if found.isDefined():
-            top = found.get()
-        else:
-            top = tempfile.mkdtemp(prefix="rulegauge-")
-            spark.sparkContext.setCheckpointDir(top)
-    return f"{top.rstrip('/')}/stash-{uuid.uuid4().hex}"
-
-
 def stash(df: DataFrame, path: str | None = None) -> DataFrame:
     """Writes ``df`` as Parquet to the shared folder and reads it back.
 
     Cuts the lineage: an executor lost later costs a reread, not a recomputation.
     """
     spark = df.sparkSession
-    path = path or shared_dir(spark)
+    path = path or shared_dir(spark, "stash")
     df.write.mode("overwrite").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
-def unstash(spark: SparkSession, path: str) -> None:
-    """Deletes a stash that no later step reads."""
-    jvm = spark.sparkContext._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+def unstash(*frames: DataFrame | str) -> None:
+    """Deletes stashes, given as frames read from them or as paths, that no later step reads."""
+    spark = SparkSession.getActiveSession()
+    for x in frames:
+        for path in {x} if isinstance(x, str) else {f.rsplit("/", 1)[0] for f in x.inputFiles()}:
+            drop(spark, path)
 
 
 def id_text(doc_id: Column) -> Column:

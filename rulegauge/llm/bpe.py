@@ -90,6 +90,16 @@ def _unpacked(x: bytes) -> bytes:
     return pa.decompress(x[4:], int.from_bytes(x[:4], "little"), "zstd", asbytes=True)
 
 
+def _halves(x: np.ndarray) -> bytes:
+    """Numbers below 2**32 as their lower, then their upper 16 bits, which compress better apart."""
+    return (x & 0xFFFF).astype("<u2").tobytes() + (x >> 16).astype("<u2").tobytes()
+
+
+def _numbers(data: bytes) -> np.ndarray:
+    both = np.frombuffer(data, "<u2").reshape(2, -1).astype(np.uint32)
+    return both[0] | both[1] << 16
+
+
 def split(text: pa.Array) -> tuple[pa.Array, np.ndarray]:
     """All words of all texts in order, and where each text's words start (one entry more than texts)."""
     found = pc.ascii_split_whitespace(pc.fill_null(text, ""))
@@ -125,8 +135,7 @@ def numbered(docs: DataFrame, rest: list[str], buckets: int, chunk: int = CHUNK)
             words = pa.chunked_array([w for w, _, _ in held], pa.string()).dictionary_encode().unify_dictionaries()
             codes = [c.indices.to_numpy(zero_copy_only=False).astype("<u4") for c in words.chunks]
             for (_, at, own), c in zip(held, codes):
-                low, high = (c & 0xFFFF).astype("<u2"), (c >> 16).astype("<u2")
-                data = [low[a:b].tobytes() + high[a:b].tobytes() for a, b in zip(at[:-1].tolist(), at[1:].tolist())]
+                data = [_halves(c[a:b]) for a, b in zip(at[:-1].tolist(), at[1:].tolist())]
                 yield pa.record_batch([pa.array([name] * len(data), pa.int64()), pa.nulls(len(data), pa.int32()), pa.nulls(len(data), pa.binary()), pa.array(data, pa.binary()), *own], names)
             distinct = words.chunk(0).dictionary.cast(pa.binary()).to_pylist() if words.num_chunks else []
             if distinct:
@@ -137,9 +146,8 @@ def numbered(docs: DataFrame, rest: list[str], buckets: int, chunk: int = CHUNK)
                 slots = order.tolist()
                 blobs = [_packed(b" ".join([distinct[s] for s in slots[a:b]])) for a, b in zip(first.tolist(), ends)]
                 n = len(blobs) + 1
-                low, high = (order & 0xFFFF).astype("<u2"), (order >> 16).astype("<u2")
                 yield pa.record_batch(
-                    [pa.array([name] * n, pa.int64()), pa.array([-1, *used_buckets.tolist()], pa.int32()), pa.array([None, *blobs], pa.binary()), pa.array([_packed(low.tobytes() + high.tobytes()), *[None] * len(blobs)], pa.binary()), *[pa.nulls(n, t) for t in types]], names
+                    [pa.array([name] * n, pa.int64()), pa.array([-1, *used_buckets.tolist()], pa.int32()), pa.array([None, *blobs], pa.binary()), pa.array([_packed(_halves(order)), *[None] * len(blobs)], pa.binary()), *[pa.nulls(n, t) for t in types]], names
                 )
 
         names, types = ["chunk", "bucket", "words", "codes"], []
@@ -168,12 +176,6 @@ def numbered(docs: DataFrame, rest: list[str], buckets: int, chunk: int = CHUNK)
     return kept.mapInArrow(run, schema)
 
 
-def _numbers(data: bytes) -> np.ndarray:
-    """Word numbers from their lower and upper halves."""
-    both = np.frombuffer(data, "<u2").reshape(2, -1).astype(np.uint32)
-    return both[0] | both[1] << 16
-
-
 def encoded_words(words: DataFrame, content: str) -> DataFrame:
     """chunk, bucket, ids: the number of words, how many ids each has, then the ids; each distinct word is encoded once."""
     held = words.sparkSession.sparkContext.broadcast(content)
@@ -191,7 +193,8 @@ def encoded_words(words: DataFrame, content: str) -> DataFrame:
                     got = made.encode_batch([w.decode() for w in new], add_special_tokens=False)
                     memo.update((w, np.array(e.ids, "<u4").tobytes()) for w, e in zip(new, got))
                 ids = [memo[w] for w in found]
-                out.append(_packed(np.array([len(ids), *[len(i) // 4 for i in ids]], "<u4").tobytes() + b"".join(ids)))
+                size = np.array([len(ids), *[len(i) // 4 for i in ids]], np.uint32)
+                out.append(_packed(_halves(np.concatenate([size, np.frombuffer(b"".join(ids), "<u4")]))))
             yield pa.record_batch([b.column(0), b.column(1), pa.array(out, pa.binary())], ["chunk", "bucket", "ids"])
 
     return words.repartition("bucket").select("chunk", "bucket", "words").mapInArrow(run, "chunk long, bucket int, ids binary")
@@ -203,7 +206,7 @@ class Words:
     def __init__(self, order: bytes | None, blobs: list[bytes]):
         """``order``: word numbers as the ``blobs`` have them, bucket by bucket."""
         number = _numbers(_unpacked(order)) if order is not None else np.zeros(0, np.uint32)
-        flat = [np.frombuffer(_unpacked(b), "<u4") for b in blobs]
+        flat = [_numbers(_unpacked(b)) for b in blobs]
         if sum(int(x[0]) for x in flat) != len(number):
             raise ValueError("a chunk's words and their ids do not match")
         size = np.concatenate([x[1 : 1 + int(x[0])] for x in flat] or [np.zeros(0, np.uint32)]).astype(np.int64)
@@ -247,7 +250,7 @@ def _joined(docs: DataFrame, rest: list[str], names: list[str], add: str, made,
     out = texts.groupBy("chunk").cogroup(ids.groupBy("chunk")).applyInArrow(join, schema)
     out = stash(out.toDF(*names, *schema.names[len(kept) :]))
     spark.sql(f"DROP TABLE {called}")
-    unstash(spark, where)
+    unstash(where)
     return out
 
 

@@ -204,7 +204,7 @@ def components(edges: DataFrame) -> DataFrame:
         path_next = shared_dir(spark)
         new = stash(small, path_next)
         mark = new.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        unstash(spark, path)
+        unstash(path)
         path, now = path_next, new
         if mark == before:
             return now.select(F.col("u").alias("fp"), F.col("v").alias("root")).union(now.select(F.col("v"), F.col("v")).distinct())

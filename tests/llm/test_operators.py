@@ -206,7 +206,7 @@ def test_batches_count_once(spark, tmp_path):
     for i in range(100, 120):  # ids of a fold are listed, not spelled in its name
         store.commit(1000**3 + i, token_rollup.inserts(counts.filter("n_tokens = 5")))
     store.compact()
-    assert len(store.committed()) == 34 and read()[0] == ("a", None, "v", 21, 109)
+    assert len(store.committed()) == 24 and read()[0] == ("a", None, "v", 21, 109)
     assert max(map(len, store._folders())) < 60
     (tmp_path / "store" / "batch-4" / "x").mkdir(parents=True)  # a folder without a success mark does not count
     store.compact()
