@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import time
 
 from pyspark.sql import Column, DataFrame
@@ -52,10 +53,10 @@ def fit_to_budget(method: str, budget: int, x_bytes: int = 24, y_bytes: int = 24
     if method == "row_sample":
         return {"m": max(1, budget // (x_bytes + y_bytes))}
     if method == "levels":
-        import math
-
+        # per level two sketches of 8 bytes a cell, and up to 4 / eps**3 keys; eps is what the width stands for
         depth = max(1, math.ceil(math.log(1 / delta)))
-        return {"depth": depth, "width": max(2, budget // (2 * n_levels * depth * 8))}
+        width = max(2, int(budget / n_levels / (2 * depth * 8 + 2 / math.e * (x_bytes + y_bytes + 8))))
+        return {"eps": min(0.7, (2 * math.e / width) ** (1 / 3)), "shape": (depth, width)}
     raise ValueError(method)
 
 

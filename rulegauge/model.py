@@ -210,6 +210,11 @@ class Rule:
     def assertion_free(self) -> bool:
         return not any(k in self.y for p in self.tableau for k in p)
 
+    @property
+    def unconditional(self) -> bool:
+        """Some pattern's antecedent is all wildcards, so every row is in scope."""
+        return any(not any(k in self.x for k in p) for p in self.tableau)
+
     def validate(self, schema) -> None:
         """Maps cannot be grouped by; names without an expression must exist."""
         fields = {f.name: f.dataType.simpleString() for f in schema.fields}

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import tableau as T
-from ..model import Pattern, Rule
+from ..model import IsNull, Pattern, Rule
 from .exact import group_stats, in_scope, pairs
 
 
@@ -85,13 +85,14 @@ def cube_of_summary(summary) -> DataFrame:
     return out.withColumn("confidence", F.col("keepers") / F.col("scope_rows"))
 
 
-def discover(cells: DataFrame, lhs: list[str], min_confidence: float, min_support: float, n: int, most: int = 10_000) -> list[Pattern]:
+def discover(cells: DataFrame, lhs: list[str], min_confidence: float, min_support: float, n: int, most: int = 10_000, least: float = 0.01) -> list[Pattern]:
     """Patterns that cover at least ``min_support`` of the rows, chosen greedily among cube cells that are confident.
 
-    Only cells with enough rows of their own compete: at most 2**|X| / smallest
-    share of them, so ``most`` is checked and never silently applied.
+    Only cells with at least ``least`` of the wanted rows compete, which bounds
+    their number by 2**|X| / (least * min_support); ``most`` is checked against
+    it and never silently applied.  A null constant becomes the cell IsNull.
     """
-    good = cells.filter((F.col("confidence") >= min_confidence) & (F.col("scope_rows") >= min_support * n / 100))
+    good = cells.filter((F.col("confidence") >= min_confidence) & (F.col("scope_rows") >= least * min_support * n))
     rows = good.orderBy(F.desc("scope_rows"), *lhs).limit(most + 1).collect()
     if len(rows) > most:
         raise ValueError("too many candidate cells: raise min_support")
@@ -99,7 +100,7 @@ def discover(cells: DataFrame, lhs: list[str], min_confidence: float, min_suppor
     covered = 0.0
     for r in rows:  # larger cells first; a cell inside a chosen one adds nothing
         wild = [bool(r["gid"] >> (len(lhs) - 1 - i) & 1) for i in range(len(lhs))]
-        p = Pattern({a: r[a] for a, w in zip(lhs, wild) if not w and r[a] is not None})
+        p = Pattern({a: IsNull() if r[a] is None else r[a] for a, w in zip(lhs, wild) if not w})
         if any(all(p.get(k) == v for k, v in q.items()) for q in chosen):
             continue
         apart = all(any(k in p and p[k] != v for k, v in q.items()) for q in chosen)

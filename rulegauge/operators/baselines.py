@@ -8,17 +8,17 @@ from pyspark.sql import functions as F
 from ..functions import tableau as T
 from ..functions.hashing import Priority
 from ..model import Rule
+from ..plans.store import keep
 from . import sampling
-from .exact import exact, from_tuples, in_scope, pairs, result
+from .exact import exact, from_tuples, in_scope, pairs, result, sizes
 from .inner import bytes_of, winners
 
 
-def row_sample(df: DataFrame, rule: Rule, id_cols, m: int, seed=7, kind="fast", mode="fixed", n: int | None = None) -> DataFrame:
+def row_sample(df: DataFrame, rule: Rule, id_cols, m: int, seed=7, kind="fast", mode="fixed") -> DataFrame:
     """Confidence inside a uniform sample of m rows."""
     family = Priority(id_cols, kind)
-    n_all = df.count()
+    n_all, n = sizes(df, rule if mode == "fixed" else None)
     rows = in_scope(df, rule) if mode == "fixed" else df
-    n = n if n is not None else rows.count()
     ties = [f"id_{i}" for i in range(len(id_cols))]
     base = pairs(rows, rule, family(seed).alias("p"), *[F.col(c).alias(t) for c, t in zip(id_cols, ties)])
     sample = sampling.bottom_k(base, m, F.col("p"), family, n, ties)
@@ -38,22 +38,21 @@ def group_sample(df: DataFrame, rule: Rule, id_cols, t: int, z: int | None = 20,
     ``weighted`` takes group sizes into account instead of the plain mean.
     """
     family = Priority(id_cols, kind)
-    n_all = df.count()
+    n_all, n_scope = sizes(df, rule if mode == "fixed" else None)
     rows = in_scope(df, rule) if mode == "fixed" else df
     ties = [f"id_{i}" for i in range(len(id_cols))]
     base = pairs(rows, rule, family(seeds[1]).alias("p2"), *[F.col(c).alias(k) for c, k in zip(id_cols, ties)])
     hashed = family(seeds[0], *[F.col("x")[a] for a in rule.x]).alias("p1")
-    groups = base.select("x").distinct().select("x", hashed).orderBy("p1", *[F.col("x")[a] for a in rule.x]).limit(t).select("x", F.lit(1).alias("w"))
-    hit = sampling.with_keys(base, groups, t)
-    sizes = hit.groupBy("x").agg(F.count("*").alias("n_x"))
-    watched = sampling.group_reservoirs(base, groups, z, F.col("p2"), family, t, ties=ties) if z else hit
+    # scan 1 finds the groups with their sizes, which scan 2 then needs not count
+    counted = base.groupBy("x").agg(F.count("*").alias("n_x"))
+    groups = keep(counted.select("x", "n_x", hashed).orderBy("p1", *[F.col("x")[a] for a in rule.x]).limit(t).select("x", "n_x", F.lit(1).alias("w")))
+    watched = sampling.group_reservoirs(base, groups.select("x", "w"), z, F.col("p2"), family, t, ties=ties) if z else sampling.with_keys(base, groups.select("x", "w"), t)
     tops = winners(watched.groupBy("x", "y").agg(F.count("*").alias("n")), rule)
-    per = tops.alias("a").join(sizes.alias("b"), F.col("a.x").eqNullSafe(F.col("b.x"))).select("a.x", "n_seen", "top", "n_x")
+    per = tops.alias("a").join(groups.alias("b"), F.col("a.x").eqNullSafe(F.col("b.x"))).select("a.x", "n_seen", "top", "n_x")
     per = per.filter(T.scope(rule, lambda a: F.col("x")[a])).withColumn("c", F.col("top") / F.col("n_seen"))
     mean = F.try_divide(F.sum(F.col("c") * F.col("n_x")), F.sum("n_x")) if weighted else F.avg("c")
     row = per.agg(mean.alias("conf"), F.coalesce(F.sum("n_seen"), F.lit(0)).alias("hits"), F.count("*").alias("groups"))
-    row = row.crossJoin(rows.agg(F.count("*").alias("n_scope")))
-    scope = F.col("n_scope") if mode == "fixed" else F.lit(None).cast("double")
+    scope = F.lit(float(n_scope)) if mode == "fixed" else F.lit(None).cast("double")
     name = "group_sample_weighted" if weighted else "group_sample"
     return result(rule, f"{name}_{mode}", row, F.lit(n_all), scope, F.col("conf") * scope, F.col("conf"), F.col("hits"), F.col("groups"), F.col("hits") * 16)
 

@@ -16,10 +16,15 @@ def shape(eps: float, delta: float) -> tuple[int, int]:
     return max(1, math.ceil(math.log(1 / delta))), max(2, math.ceil(math.e / eps))
 
 
+def bucket_columns(key: list[Column], depth: int, width: int, seed, kind: str = "fast") -> list[Column]:
+    """The bucket of a key in each line of a sketch."""
+    make = portable if kind == "portable" else fast
+    return [F.pmod(make(f"{seed}/{d}", *key), F.lit(width)).cast("int") for d in range(depth)]
+
+
 def buckets(key: list[Column], depth: int, width: int, seed, kind: str = "fast") -> Column:
     """Array of (depth, bucket) of a key."""
-    make = portable if kind == "portable" else fast
-    return F.array(*[F.struct(F.lit(d).alias("depth"), F.pmod(make(f"{seed}/{d}", *key), F.lit(width)).cast("int").alias("bucket")) for d in range(depth)])
+    return F.array(*[F.struct(F.lit(d).alias("depth"), b.alias("bucket")) for d, b in enumerate(bucket_columns(key, depth, width, seed, kind))])
 
 
 def build(rows: DataFrame, key: list[Column], depth: int, width: int, seed, kind: str = "fast", group=(), weight: Column | None = None) -> DataFrame:

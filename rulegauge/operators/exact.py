@@ -30,12 +30,12 @@ def in_scope(df: DataFrame, rule: Rule) -> DataFrame:
     return df.filter(T.scope(rule, lambda n: F.col(n) if plain.get(n, n) == n else F.expr(plain[n].rsplit(" AS ", 1)[0]), raw=True))
 
 
-def result(rule: Rule, method: str, row: DataFrame, n: Column, scope: Column, keepers: Column, confidence: Column | None = None, sampled=None, groups=None, space=None, flags=()) -> DataFrame:
-    """One row in the common layout from a one-row frame."""
+def result(rule: Rule | Column, method: str, row: DataFrame, n: Column, scope: Column, keepers: Column, confidence: Column | None = None, sampled=None, groups=None, space=None, flags=()) -> DataFrame:
+    """Rows in the common layout, one for each of ``row``; ``rule`` gives their name."""
     lit = lambda v, t: (v if isinstance(v, Column) else F.lit(v)).cast(t)
     confidence = confidence if confidence is not None else F.try_divide(keepers.cast("double"), scope.cast("double"))
     return row.select(
-        F.lit(rule.name).alias("rule_id"), F.lit(method).alias("method"), lit(n, "bigint").alias("n"), lit(scope, "double").alias("scope_rows"),
+        (rule if isinstance(rule, Column) else F.lit(rule.name)).alias("rule_id"), F.lit(method).alias("method"), lit(n, "bigint").alias("n"), lit(scope, "double").alias("scope_rows"),
         F.coalesce(F.try_divide(scope.cast("double"), n.cast("double")), F.lit(0.0)).alias("support"), lit(keepers, "double").alias("keepers"), confidence.cast("double").alias("confidence"),
         F.try_divide(keepers.cast("double"), n.cast("double")).alias("kept_share"), lit(sampled, "bigint").alias("sampled"), lit(groups, "bigint").alias("groups"), lit(space, "bigint").alias("space_bytes"),
         (flags if isinstance(flags, Column) else F.array(*[F.lit(f) for f in flags]).cast("array<string>")).alias("flags"),
@@ -84,10 +84,24 @@ def exact(df: DataFrame, rule: Rule, strategy: str = "hash") -> DataFrame:
     """One result row; strategy: hash, sort or mode."""
     stats = {"hash": group_stats, "sort": group_stats_sorted, "mode": group_stats_mode}[strategy](df, rule)
     total = stats.agg(F.coalesce(F.sum("n_x"), F.lit(0)).alias("scope"), F.coalesce(F.sum("kept"), F.lit(0)).alias("kept"), F.count("*").alias("groups"))
-    row = total.crossJoin(df.agg(F.count("*").alias("n_all")))  # two single rows
+    # without conditions the scope is the relation, and nothing else is to be counted
+    row = total.withColumn("n_all", F.col("scope")) if rule.unconditional else total.crossJoin(df.agg(F.count("*").alias("n_all")))  # two single rows
     return result(rule, f"exact_{strategy}", row, F.col("n_all"), F.col("scope"), F.col("kept"), sampled=F.col("scope"), groups=F.col("groups"))
 
 
+def sizes(df: DataFrame, rule: Rule | None = None) -> tuple[int, int]:
+    """Rows of ``df`` and of the rule's scope, both from one scan.
+
+    Not taken by an observation inside the sampling scan: a stage that runs again
+    after a lost executor would be counted twice.
+    """
+    if rule is None or rule.unconditional:
+        n = df.count()
+        return n, n
+    row = support(df, rule).first()
+    return row["n"], row["scope_rows"]
+
+
 def support(df: DataFrame, rule: Rule) -> DataFrame:
     """n, scope_rows, support in one scan."""
     names = {n: a for a, n in zip(rule.lhs, rule.x)}

@@ -2,9 +2,13 @@
 
 Level k samples groups (all their rows) with rate a_k = min(1, 2**-k / eps**2);
 a group's level-k membership is its hash against a_k.  Levels of rate 1 hold
-the same rows and are stored once, as level -1.  For each level the frequent
-groups and (group, consequent) pairs are kept, exactly or through Count-Min
-cells.  A group of support s belongs to the band k with r / 2**(k+1) < s <=
+the same rows and are stored once, as level -1.  For each level the summary has
+Count-Min cells of groups and of (group, consequent) pairs, and the keys of the
+frequent pairs, whose frequencies are read off the cells; its size does not
+depend on the relation's.  (freq="exact" keeps every pair of every level with
+its count instead, for analysis.)  Groups are heavy from eps**2 / 2 of their
+level's rows on, pairs from eps**3 / 2 on, as a winner may hold any part of its
+group.  A group of support s belongs to the band k with r / 2**(k+1) < s <=
 r / 2**k, r random in [1, 2), and is counted from level k: what it keeps over
 a_k.  Repeating the extraction for several shifts and taking the median makes
 failures rare; the summary stays the same.
@@ -28,6 +32,8 @@ from .exact import from_tuples, group_stats, in_scope, pairs, result
 from .inner import bytes_of
 
 MAX_LEVELS = 40
+#: Most counters that the built-in aggregate keeps.
+TRACKED = 1_000_000
 
 
 def rates(eps: float, levels: int = MAX_LEVELS) -> list[float]:
@@ -90,32 +96,44 @@ class LevelSummary:
     sketch: tuple | None
 
     @classmethod
-    def build(cls, df: DataFrame, lhs, rhs, eps=0.1, delta=0.1, freq="exact", id_cols=None, t=0, nested=True, seed=5, kind="fast", levels=MAX_LEVELS, candidates=None, eps_cm: float | None = None) -> LevelSummary:
-        """freq: exact counts of the sampled groups, or "sketch" (Count-Min cells and candidate keys).
-
-        candidates bounds the keys per level that a sketch summary keeps, by the
-        built-in frequent-items aggregate; None keeps all keys of the level.
+    def build(cls, df: DataFrame, lhs, rhs, eps=0.1, delta=0.1, freq="sketch", id_cols=None, t=0, nested=True, seed=5, kind="fast", levels=MAX_LEVELS, keys="frequent", candidates: int | None = None, shape: tuple[int, int] | None = None) -> LevelSummary:
+        """freq: "sketch" (cells and keys), or "exact" counts of the sampled groups.
+
+        keys: "frequent" finds a level's frequent pairs with bounded counters, at
+        least ``candidates`` of them (4 / eps**3, twice as many pairs as can be
+        heavy); "counted" counts pairs exactly and keeps those that reach half of
+        what makes a pair heavy, which gives the same keys in any engine.  shape:
+        depth and width of the sketches (from eps and delta).
         """
         rule = Rule(list(lhs), list(rhs))
         more = [F.col(c).alias(f"id_{i}") for i, c in enumerate(id_cols or [])]
         rows = pairs(df, rule, *more)
         x = [F.col("x")[n] for n in rule.x]
         each = rows.select("x", "y", F.explode(assign(x, eps, levels, seed, nested, kind)).alias("level"))
-        if freq == "sketch" and candidates:
-            tuples, cells, sketch = cls._sketched(each, rule, eps, delta, seed, kind, candidates, eps_cm)
+        cells = sketch = None
+        if freq == "sketch":
+            cells, sketch = cls._cells(each, rule, eps, delta, seed, kind, shape)
+            cells = keep(cells)
+            # every row of a level is once in each line of a sketch
+            totals = cells.filter("sketch = 'x' and depth = 0").groupBy("level").agg(F.sum("cnt").alias("rows"))
+            if keys == "counted":
+                held = each.groupBy("level", "x", "y").agg(F.count("*").alias("n")).join(F.broadcast(totals), "level")  # one row a level
+                tuples = held.filter(F.col("n") >= eps**3 / 4 * F.col("rows")).select("level", "x", "y")
+            else:
+                tuples = cls._frequent(each, math.ceil(4 / eps**3) if candidates is None else candidates)
         else:
-            tuples, cells, sketch = each.groupBy("level", "x", "y").agg(F.count("*").alias("n")), None, None
-            if freq == "sketch":
-                keys, cells, sketch = tuples, *cls._cells(each, rule, eps, delta, seed, kind, eps_cm)
-                tuples = keys.drop("n")
-        totals = keep(each.groupBy("level").agg(F.count("*").alias("rows")))
+            tuples = each.groupBy("level", "x", "y").agg(F.count("*").alias("n"))
+        tuples = keep(tuples)
+        if freq != "sketch":
+            totals = tuples.groupBy("level").agg(F.sum("n").alias("rows"))
+        totals = keep(totals)
         n = totals.filter("level = -1").agg(F.coalesce(F.sum("rows"), F.lit(0))).first()[0]
         sample = None
         if t:
             family = Priority(id_cols, kind)
             p = (portable if kind == "portable" else fast)(7, *[F.col(f"id_{i}") for i in range(len(id_cols))])
             sample = keep(sampling.bottom_k(rows, t, p, family, n, [f"id_{i}" for i in range(len(id_cols))]).select("x"))
-        return cls(rule.lhs, rule.rhs, eps, levels, keep(tuples), totals, keep(cells) if cells is not None else None, sample, min(t, n), n, sketch)
+        return cls(rule.lhs, rule.rhs, eps, levels, tuples, totals, cells, sample, min(t, n), n, sketch)
 
     @staticmethod
     def _keys(rule: Rule) -> tuple[list[Column], list[Column]]:
@@ -123,22 +141,32 @@ class LevelSummary:
         return x, [*x, *[F.col("y")[n] for n in rule.y]]
 
     @classmethod
-    def _cells(cls, each, rule, eps, delta, seed, kind, eps_cm):
-        depth, width = countmin.shape(eps_cm or eps**3 / 2, delta)
+    def _cells(cls, each, rule, eps, delta, seed, kind, shape):
+        """Cells of both sketches from one scan: a row adds one to each of their lines."""
+        depth, width = shape or countmin.shape(eps**3 / 2, delta)
         kx, kxy = cls._keys(rule)
-        cx = countmin.build(each, kx, depth, width, f"x{seed}", kind, ["level"]).withColumn("sketch", F.lit("x"))
-        cxy = countmin.build(each, kxy, depth, width, f"xy{seed}", kind, ["level"]).withColumn("sketch", F.lit("xy"))
-        return cx.unionByName(cxy), (depth, width, seed, kind)
+        at = [(s, d, b) for s, k in (("x", kx), ("xy", kxy)) for d, b in enumerate(countmin.bucket_columns(k, depth, width, f"{s}{seed}", kind))]
+        hit = F.explode(F.array(*[F.struct(F.lit(s).alias("sketch"), F.lit(d).alias("depth"), b.alias("bucket")) for s, d, b in at])).alias("at")
+        return each.select("level", hit).groupBy("level", "at.sketch", "at.depth", "at.bucket").agg(F.count("*").alias("cnt")), (depth, width, seed, kind)
 
     @classmethod
-    def _sketched(cls, each, rule, eps, delta, seed, kind, candidates, eps_cm):
+    def _frequent(cls, each: DataFrame, candidates: int) -> DataFrame:
+        """Keys of each level's most frequent pairs, by the built-in bounded counters.
+
+        Keys are dealt by hash to groups of counters, so that the counters of a
+        level do not all merge in one task.
+        """
+        dealt = max(1, min(64, candidates // 64))
+        share = candidates / dealt
+        own = math.ceil(share + 8 * math.sqrt(share) + 60)  # keys of a level are dealt unevenly
+        if 8 * own > TRACKED:
+            raise ValueError(f"{candidates} candidates need more than {TRACKED} counters: take a larger eps or keys='counted'")
         js = {"ignoreNullFields": "false"}
         key = F.to_json(F.struct("x", "y"), js)
         kind_of = "struct<x:" + each.schema["x"].dataType.simpleString() + ",y:" + each.schema["y"].dataType.simpleString() + ">"
-        held = each.select("level", key.alias("key")).groupBy("level").agg(F.expr(f"approx_top_k(key, {min(candidates, 1000)}, {min(10 * candidates, 100000)})").alias("top"))
-        keys = held.select("level", F.explode("top.item").alias("key")).select("level", F.from_json("key", kind_of).alias("k")).select("level", "k.x", "k.y")
-        cells, sketch = cls._cells(each, rule, eps, delta, seed, kind, eps_cm)
-        return keys, cells, sketch
+        rows = each.select("level", key.alias("key")).withColumn("deal", F.pmod(F.xxhash64("key"), F.lit(dealt)))
+        held = rows.groupBy("level", "deal").agg(F.expr(f"approx_top_k(key, {own}, {8 * own})").alias("top"))
+        return held.select("level", F.explode("top.item").alias("key")).select("level", F.from_json("key", kind_of).alias("k")).select("level", "k.x", "k.y")
 
     def frequencies(self) -> DataFrame:
         """level, x, y, n_xy, n_x."""
@@ -156,11 +184,12 @@ class LevelSummary:
         hit = a.alias("t").join(b.alias("p"), (F.col("t.level") == F.col("p.level")) & F.col("t.x").eqNullSafe(F.col("p.x")))
         return hit.select("t.level", "t.x", "t.y", "n_xy", "n_x")
 
-    def heavy(self, share: float | None = None) -> DataFrame:
-        """Frequencies of groups and pairs that reach ``share`` of their level's rows (default eps**2 / 2)."""
+    def heavy(self, share: float | None = None, pair_share: float | None = None) -> DataFrame:
+        """Frequencies of groups that reach ``share`` of their level's rows (eps**2 / 2) and pairs that reach ``pair_share`` (eps times that)."""
         share = self.eps**2 / 2 if share is None else share
+        pair_share = self.eps * share if pair_share is None else pair_share
         hit = self.frequencies().alias("f").join(F.broadcast(self.totals).alias("t"), "level")  # one row a level
-        return hit.filter((F.col("n_x") >= share * F.col("rows")) & (F.col("n_xy") >= share * F.col("rows"))).drop("rows")
+        return hit.filter((F.col("n_x") >= share * F.col("rows")) & (F.col("n_xy") >= pair_share * F.col("rows"))).drop("rows")
 
     def kept(self, rule: Rule, r: float, share: float | None = None) -> DataFrame:
         """x, k, kept, rate: the groups the bands pick, from one shift."""
@@ -220,12 +249,12 @@ class LevelSummary:
         return both.select(part.alias("part"), amount.alias("amount")).groupBy("part").agg(F.count("*").alias("groups"), F.sum("amount").alias("amount"))
 
 
-def levels(df: DataFrame, rule: Rule, eps=0.1, delta=0.1, mode="fixed", repeats=1, heavy_share=None, nested=True, freq="exact", seed=5, shift_seed=3, kind="fast", id_cols=None, t=2500, max_levels=MAX_LEVELS, candidates=None) -> DataFrame:
+def levels(df: DataFrame, rule: Rule, eps=0.1, delta=0.1, mode="fixed", repeats=1, heavy_share=None, nested=True, freq="sketch", seed=5, shift_seed=3, kind="fast", id_cols=None, t=2500, max_levels=MAX_LEVELS, keys="frequent", candidates=None, shape=None) -> DataFrame:
     """One result row."""
-    n_all = df.count()
+    n_all = df.count() if mode == "fixed" and not rule.unconditional else None
     rows = in_scope(df, rule) if mode == "fixed" else df
-    held = LevelSummary.build(rows, rule.lhs, rule.rhs, eps, delta, freq, id_cols, t if mode == "variable" else 0, nested, seed, kind, max_levels, candidates)
+    held = LevelSummary.build(rows, rule.lhs, rule.rhs, eps, delta, freq, id_cols, t if mode == "variable" else 0, nested, seed, kind, max_levels, keys, candidates, shape)
     out = held.estimate(rule, repeats, shift_seed, heavy_share, mode == "fixed", f"levels_{freq}_{mode}")
-    if mode == "fixed":
+    if n_all is not None:
         out = out.withColumns({"n": F.lit(n_all).cast("bigint"), "support": F.lit(held.n / max(n_all, 1)), "kept_share": F.try_divide(F.col("keepers"), F.lit(float(n_all)))})
     return out

@@ -51,10 +51,17 @@ def with_replacement(sample: DataFrame, t: int, n: int, seed: int, family: Prior
 
 
 def with_keys(rows: DataFrame, keys: DataFrame, n_keys: int) -> DataFrame:
-    """``rows`` whose x is among ``keys`` (x and more columns), those columns added."""
-    k = keys.withColumnRenamed("x", "key_x")
+    """``rows`` whose x is among ``keys`` (x and more columns), those columns added.
+
+    The join is on a 64-bit hash of x, one long that needs no packing of x for the
+    many rows that miss; those that hit are compared as they are, by an expression
+    that the planner does not take for a second join key.
+    """
+    hashed = F.xxhash64(*[v for n in rows.schema["x"].dataType.names for v in (F.col("x")[n], F.col("x")[n].isNull())])
+    k = keys.withColumn("key_hash", hashed).withColumnRenamed("x", "key_x")
     k = F.broadcast(k) if n_keys <= BROADCAST_KEYS else k
-    return rows.join(k, rows["x"].eqNullSafe(k["key_x"])).drop("key_x")
+    hit = rows.withColumn("row_hash", hashed).join(k, (F.col("row_hash") == F.col("key_hash")) & F.array_contains(F.array("key_x"), F.col("x")))
+    return hit.drop("key_x", "key_hash", "row_hash")
 
 
 def group_reservoirs(rows: DataFrame, keys: DataFrame, z: int, prio: Column, family: Priority, n_keys: int, n: int | None = None, t: int | None = None, ties=()) -> DataFrame:

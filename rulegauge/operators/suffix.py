@@ -14,7 +14,9 @@ group's positions, so a hot group with many samples is read once.
 from __future__ import annotations
 
 import heapq
+import math
 import random
+import time
 import zlib
 
 import pyarrow as pa
@@ -26,7 +28,7 @@ from ..functions.hashing import Priority
 from ..model import Rule
 from ..plans.store import keep
 from . import sampling
-from .exact import in_scope, pairs, result
+from .exact import in_scope, pairs, result, sizes
 from .inner import bytes_of
 from .spacesaving import frequent
 
@@ -52,22 +54,24 @@ def suffix_exact(df: DataFrame, rule: Rule, order_by: list[str]) -> DataFrame:
     return result(rule, "suffix_exact", row, F.col("n_all"), F.col("scope"), F.col("kept"), sampled=F.col("scope"))
 
 
-def interval(positions, ord_):
-    """How many of the sorted ``positions`` are <= ``ord_``, by binary search."""
+def interval(positions, ord_, most: int):
+    """How many of the sorted ``positions``, at most ``most``, are <= ``ord_``, by binary search."""
     step = lambda lo, s: F.when((lo + s <= F.size(positions)) & (F.get(positions, lo + s - 1) <= ord_), lo + s).otherwise(lo)
-    return F.aggregate(F.array(*[F.lit(1 << b) for b in range(20, -1, -1)]), F.lit(0), step)
+    return F.aggregate(F.array(*[F.lit(1 << b) for b in range(max(most, 1).bit_length() - 1, -1, -1)]), F.lit(0), step)
 
 
-def intervals(rows: DataFrame, positions: DataFrame, n_keys: int) -> DataFrame:
-    """``rows`` of sampled groups at or after their first sampled row, with ``iv``.
+def intervals(rows: DataFrame, positions: DataFrame, n_keys: int, most: int) -> DataFrame:
+    """``rows`` of sampled groups at or after their first sampled row, with ``iv`` and ``later``, the sampled rows after it.
+
+    ``most`` is the greatest number of positions of a group.
 
     iv is 2p for the p-th sampled row itself (p from 1) and 2p + 1 for the rows
     between it and the next.
     """
     hit = sampling.with_keys(rows, positions, n_keys)
-    p = interval(F.col("positions"), F.col("ord"))
+    p = interval(F.col("positions"), F.col("ord"), most)
     hit = hit.withColumn("p", p).filter("p > 0")
-    return hit.withColumn("iv", 2 * F.col("p") + (F.get("positions", F.col("p") - 1) != F.col("ord")).cast("int")).drop("p", "positions")
+    return hit.withColumn("iv", 2 * F.col("p") + (F.get("positions", F.col("p") - 1) != F.col("ord")).cast("int")).withColumn("later", F.size("positions") - F.col("p")).drop("p", "positions")
 
 
 def _exact_scores(cut: DataFrame, rule: Rule) -> DataFrame:
@@ -82,14 +86,21 @@ def _exact_scores(cut: DataFrame, rule: Rule) -> DataFrame:
     return per.filter("iv % 2 = 0").select("x", "iv", "score")
 
 
-def _reservoir_scores(cut: DataFrame, rule: Rule, z: int) -> DataFrame:
+def _reservoir_scores(cut: DataFrame, rule: Rule, z: int, gap: float, size: int) -> DataFrame:
     """x, iv, score from the z rows of least priority of every suffix.
 
+    With many sampled rows after an interval, each standing for ``gap`` rows, only
+    priorities under a threshold can be among the least of any suffix that holds
+    it; ``size`` is the range of priorities.  That bounds what tasks send for the
+    intervals of a hot group.
+
     Each interval hands on its z rows of least priority; the fold from the last
     interval to the first merges them, one group (at most 2 z rows per sampled
     row) at a time.
     """
     w = Window.partitionBy("x", "iv").orderBy("prio")
+    bound = (z + 8 * math.sqrt(z) + 60) / (F.col("later") * (gap / 2)) * float(size)
+    cut = cut.filter((F.col("later") < 64) | (F.col("iv") % 2 == 0) | (F.col("prio") < bound)) if gap > 1 else cut
     few = cut.withColumn("ok", _ok(rule)).withColumn("k", F.row_number().over(w)).filter(F.col("k") <= z)
     mark = F.hex(F.xxhash64(F.to_json("y", {"ignoreNullFields": "false"}))).alias("mark")
     few = few.select("x", F.to_json("x", {"ignoreNullFields": "false"}).alias("key"), "iv", "prio", "ok", mark)
@@ -137,31 +148,37 @@ def _heavy_scores(cut: DataFrame, rule: Rule, capacity: int) -> DataFrame:
     return per.filter("iv % 2 = 0").select("x", "iv", "score")
 
 
-def suffix(df: DataFrame, rule: Rule, id_cols, order_by, t: int = 2500, z: int | None = 20, inner: str | None = None, mode: str = "fixed", seeds=(7, 8), kind="fast") -> DataFrame:
+def suffix(df: DataFrame, rule: Rule, id_cols, order_by, t: int = 2500, z: int | None = 20, inner: str | None = None, mode: str = "fixed", seeds=(7, 8), kind="fast", n: int | None = None, times: dict | None = None) -> DataFrame:
     """One result row.  z=None counts suffixes exactly; inner="heavy" uses z bounded counters.
 
     The tableau of the variable mode is applied after sampling: groups outside
-    the scope drop out of the mean.
+    the scope drop out of the mean; given the relation's row count ``n`` it needs
+    no scan for the sizes.  ``times``, if given, gets the seconds of the sizes and of
+    the sampling pass.
     """
     family = Priority(id_cols, kind)
-    n_all = df.count()
+    began = time.perf_counter()
+    n_all, n = (n, n) if n is not None and mode != "fixed" else sizes(df, rule if mode == "fixed" else None)
+    sized = time.perf_counter()
     base = in_scope(df, rule) if mode == "fixed" else df
-    n = base.count() if mode == "fixed" else n_all
     ties = [f"id_{i}" for i in range(len(id_cols))]
     ids = [F.col(c).alias(k) for c, k in zip(id_cols, ties)]
     # the row identity closes the order, so that no two rows of a group tie
     ord_ = F.struct(*[F.col(c) for c in order_by], *ids).alias("ord")
     rows = pairs(base, rule, family(seeds[0]).alias("p1"), family(seeds[1]).alias("prio"), ord_, *ids)
     sample = keep(sampling.bottom_k(rows.select("x", "y", "p1", "ord", *ties), t, F.col("p1"), family, n, ties).select("x", "y", "ord"))
+    if times is not None:
+        times |= {"sizes": sized - began, "sample": time.perf_counter() - sized}
     hit = sample.filter(T.scope(rule, lambda a: F.col("x")[a]))
     positions = hit.groupBy("x").agg(F.array_sort(F.collect_set("ord")).alias("positions"))
-    cut = intervals(rows.select("x", "y", "prio", "ord"), positions, t)
+    most = positions.agg(F.coalesce(F.max(F.size("positions")), F.lit(0))).first()[0]
+    cut = intervals(rows.select("x", "y", "prio", "ord"), positions, t, most)
     if inner == "heavy":
         scores = _heavy_scores(cut, rule, z or 20)
     elif z is None:
         scores = _exact_scores(cut, rule)
     else:
-        scores = _reservoir_scores(cut, rule, z)
+        scores = _reservoir_scores(cut, rule, z, n / max(t, 1), family.range)
     got = scores.agg(F.count("*").alias("scored"), F.coalesce(F.sum("score"), F.lit(0)).alias("s"))
     seen = hit.agg(F.count("*").alias("hits"), F.count_distinct("x").alias("groups"), F.coalesce(F.sum(bytes_of("x", sample) + bytes_of("y", sample)), F.lit(0)).alias("b"))
     row = got.crossJoin(seen)

@@ -10,6 +10,7 @@ over the same antecedent is applied to it later.
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -20,7 +21,7 @@ from ..functions.hashing import Priority
 from ..model import Rule
 from ..plans.store import keep
 from . import sampling
-from .exact import in_scope, pairs, result
+from .exact import in_scope, pairs, result, sizes
 from .inner import bytes_of, winners
 from .spacesaving import frequent
 
@@ -40,9 +41,11 @@ class TwoScanSummary:
     inner: str
 
     @classmethod
-    def build(cls, df: DataFrame, lhs, rhs, id_cols, t=T_DEFAULT, z=Z_DEFAULT, inner="reservoir", seeds=(7, 8), kind="fast", keep_cols=(), replacement=False, n: int | None = None) -> TwoScanSummary:
+    def build(cls, df: DataFrame, lhs, rhs, id_cols, t=T_DEFAULT, z=Z_DEFAULT, inner="reservoir", seeds=(7, 8), kind="fast", keep_cols=(), replacement=False, n: int | None = None, times: dict | None = None) -> TwoScanSummary:
+        """``times``, if given, gets the seconds of the sampling pass."""
         family, rule = Priority(id_cols, kind), Rule(list(lhs), list(rhs))
         n = df.count() if n is None else n
+        began = time.perf_counter()
         rest = F.struct(*[F.col(c) for c in keep_cols]) if keep_cols else F.lit(0)
         rows = pairs(df, rule, family(seeds[0]).alias("p1"), family(seeds[1]).alias("p2"), *[F.col(c).alias(f"id_{i}") for i, c in enumerate(id_cols)], rest.alias("rest"))
         ties = [f"id_{i}" for i in range(len(id_cols))]
@@ -51,6 +54,8 @@ class TwoScanSummary:
             sample = sampling.with_replacement(sample, t, n, seeds[0], Priority(ties, kind))
         weight = F.sum("draws") if replacement else F.count("*")
         keys = keep(sample.groupBy("x").agg(weight.cast("bigint").alias("w")))
+        if times is not None:
+            times["sample"] = time.perf_counter() - began
         n_keys, t_now = keys.agg(F.count("*"), F.coalesce(F.sum("w"), F.lit(0))).first()
         if inner == "reservoir":
             watched = sampling.group_reservoirs(rows, keys, z, F.col("p2"), family, n_keys, n, t, ties).select("x", "y", F.lit(1).cast("bigint").alias("n"), "rest")
@@ -121,12 +126,19 @@ class TwoScanSummary:
         return a.crossJoin(b).select((F.col("a") + F.col("b")).cast("bigint").alias("space"))
 
 
-def two_scan(df: DataFrame, rule: Rule, id_cols, t=T_DEFAULT, z=Z_DEFAULT, inner="reservoir", mode="fixed", seeds=(7, 8), kind="fast", replacement=False) -> DataFrame:
-    """One result row."""
-    n_all = df.count()
+def two_scan(df: DataFrame, rule: Rule, id_cols, t=T_DEFAULT, z=Z_DEFAULT, inner="reservoir", mode="fixed", seeds=(7, 8), kind="fast", replacement=False, n: int | None = None, times: dict | None = None) -> DataFrame:
+    """One result row.
+
+    Three scans: sizes, sample, groups; two where the variable mode is given the
+    relation's row count ``n``.  ``times``, if given, gets the seconds of the sizes
+    and of the sampling pass.
+    """
+    began = time.perf_counter()
+    n_all, n = (n, n) if n is not None and mode != "fixed" else sizes(df, rule if mode == "fixed" else None)
+    if times is not None:
+        times["sizes"] = time.perf_counter() - began
     rows = in_scope(df, rule) if mode == "fixed" else df
-    n = rows.count() if mode == "fixed" else n_all
-    held = TwoScanSummary.build(rows, rule.lhs, rule.rhs, id_cols, t, z, inner, seeds, kind, replacement=replacement, n=n)
+    held = TwoScanSummary.build(rows, rule.lhs, rule.rhs, id_cols, t, z, inner, seeds, kind, replacement=replacement, n=n, times=times)
     out = held.estimate(rule, fixed=mode == "fixed", method=f"two_scan_{inner}_{mode}")
     if mode == "fixed":  # shares are of the whole relation
         out = out.withColumns({"n": F.lit(n_all).cast("bigint"), "support": F.lit(n / max(n_all, 1)), "kept_share": F.try_divide(F.col("keepers"), F.lit(float(n_all)))})
@@ -134,16 +146,27 @@ def two_scan(df: DataFrame, rule: Rule, id_cols, t=T_DEFAULT, z=Z_DEFAULT, inner
 
 
 def estimate_many(summary: TwoScanSummary, rules: list[Rule]) -> DataFrame:
-    """One row per rule (same dependency, different tableaux) from one summary.
+    """One row per rule (same dependency, different tableaux) from one pass over the summary.
 
-    Groups meet the tableaux in one pass: the sampled groups are few, the rules'
-    conditions are columns of them.
+    Every sampled group is evaluated under all rules at once; only then are the
+    groups dealt to the rules they match.
     """
-    out = None
-    for r in rules:
-        one = summary.estimate(r)
-        out = one if out is None else out.union(one)
-    return out
+    if any(r.lhs != summary.lhs or r.rhs != summary.rhs for r in rules) or summary.inner == "heavy":
+        raise ValueError("the rules have the summary's dependency, and its groups were not watched by bounded counters")
+    counted = summary.watched.groupBy("x", "y").agg(F.sum("n").alias("n"))
+    ok = [F.lit(True) if r.assertion_free else T.admissible(r, T.packed(r)) for r in rules]
+    tops = counted.groupBy("x").agg(F.sum("n").alias("n_seen"), F.array(*[F.coalesce(F.max(F.when(o, F.col("n"))), F.lit(0)) for o in ok]).alias("tops"))
+    per = summary.keys.alias("k").join(tops.alias("c"), F.col("k.x").eqNullSafe(F.col("c.x")), "left").select("k.x", "w", "n_seen", "tops")
+    match = [F.struct(F.lit(i).alias("i"), T.scope(r, lambda n: F.col("x")[n]).alias("hit")) for i, r in enumerate(rules)]
+    each = per.select("*", F.explode(F.array(*match)).alias("m")).filter("m.hit").withColumn("c", F.coalesce(F.get("tops", F.col("m.i")) / F.col("n_seen"), F.lit(0.0)))
+    found = each.groupBy(F.col("m.i").alias("i")).agg(F.sum("w").alias("hits"), F.count("*").alias("groups"), (F.sum(F.col("w") * F.col("c")) / F.sum("w")).alias("conf"))
+    names = summary.keys.sparkSession.createDataFrame([(i, r.name) for i, r in enumerate(rules)], "i int, name string")
+    row = names.join(found, "i", "left").crossJoin(summary.space())  # a row a rule by a single one
+    row = row.withColumns({c: F.coalesce(c, F.lit(0)) for c in ("hits", "groups")})
+    n, t = F.lit(summary.n), F.lit(max(summary.t, 1))
+    scope, conf = F.col("hits") / t * n, F.coalesce("conf", F.lit(0.0))
+    low = F.when(F.col("hits") == 0, F.array(F.lit("below_resolution"))).otherwise(F.array().cast("array<string>"))
+    return result(F.col("name"), f"two_scan_{summary.inner}", row, n, scope, conf * scope, conf, F.col("hits"), F.col("groups"), F.col("space"), low)
 
 
 def sample_support(summary: TwoScanSummary, rule: Rule) -> DataFrame:

@@ -3,4 +3,4 @@
 from .workloads import experiments, methods, operators, streams
 
 QUERIES: dict = {**methods.Q, **operators.Q, **streams.Q, **experiments.Q}
-SQL: dict[str, str] = {**methods.S, **operators.S, **streams.S}
+SQL: dict[str, str] = {**methods.S, **operators.S, **streams.S, **experiments.S}

@@ -13,14 +13,18 @@ def syn(spark: SparkSession, n: int, z: float, kind: int = 1, groups: int | None
 
     kind 1: every other row has a consequent of its own; kind 2: the others are
     dealt evenly to floor(1 / C) rivals, none of which passes the winner where
-    that is possible.
+    that is possible.  Sizes are rounded down and the rows left over are groups of
+    one, so there are exactly n rows.
     """
     groups = groups or max(1, n // 10)
     g = spark.range(1, groups + 1).select(F.col("id").alias("gid"))
     harmonic = spark.range(1, groups + 1).agg(F.sum(F.pow(F.col("id").cast("double"), F.lit(-z)))).first()[0]
-    size = F.greatest(F.lit(1), F.floor(n * F.pow(F.col("gid").cast("double"), F.lit(-z)) / harmonic)).cast("bigint")
+    size = F.floor(n * F.pow(F.col("gid").cast("double"), F.lit(-z)) / harmonic).cast("bigint")
+    g = g.withColumn("n_g", size).filter("n_g > 0")
+    left = n - (g.agg(F.sum("n_g")).first()[0] or 0)
+    g = g.union(spark.range(groups + 1, groups + 1 + left).select("id", F.lit(1).cast("bigint")))
     c = F.lit(lo) + (hi - lo) * unit(portable(seed, "gid"))
-    g = g.withColumn("n_g", size).withColumn("c", c)
+    g = g.withColumn("c", c)
     g = g.withColumn("k", F.greatest(F.lit(1), F.round(F.col("c") * F.col("n_g"))).cast("bigint"))
     rivals = F.floor(1 / F.greatest("c", F.lit(1e-9)))
     # enough rivals that each stays below the winner
@@ -32,6 +36,15 @@ def syn(spark: SparkSession, n: int, z: float, kind: int = 1, groups: int | None
     return rows.select("gid", "pos", F.col("gid").alias("x"), y.cast("bigint").alias("y"), (F.col("pos") < F.col("k")).alias("is_winner"))
 
 
+def as_retail(rows: DataFrame) -> DataFrame:
+    """``rows`` of ``syn`` with the attributes of the retail relation: x as type, name, country; y as price, tax, itemid."""
+    kinds = F.array(*[F.lit(t) for t in ("ECONOMY", "STANDARD", "PROMO", "MEDIUM", "LARGE", "SMALL")])
+    return rows.select(
+        "*", F.get(kinds, (F.col("x") % 6).cast("int")).alias("type"), F.concat(F.lit("part "), F.col("x")).alias("name"), F.concat(F.lit("NATION_"), F.col("x") % 25).alias("country"),
+        (100 + F.col("y")).alias("price"), (F.col("y") % 9).alias("tax"), (1 + F.col("y") % 5000).alias("itemid"),
+    )
+
+
 def hard(spark: SparkSession, n: int, large_same: bool, pairs_same: bool) -> DataFrame:
     """gid, pos, x, y: one group of n / 2 rows and n / 4 pairs."""
     big = spark.range(n // 2).select(F.lit(0).alias("gid"), F.col("id").alias("pos"), F.lit(0).cast("bigint").alias("x"), (F.lit(0) if large_same else F.col("id")).cast("bigint").alias("y"))

@@ -1,4 +1,4 @@
-"""Estimators with state: the one-pass suffix estimator, and level counts added up batch by batch."""
+"""Estimators with state: the one-pass suffix estimator, and level sketches added up batch by batch."""
 
 from __future__ import annotations
 
@@ -11,9 +11,11 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
 from ..model import Rule
+from ..operators import countmin
 from ..operators import levels as L
 from ..operators.exact import in_scope, pairs
 from ..operators.suffix import OnePass, _ok
+from ..plans.store import keep
 
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
@@ -34,9 +36,10 @@ class _Shard(StatefulProcessor):
             one.__dict__.update(made)
         else:
             one = OnePass(self.t, self.z, zlib.crc32(f"{self.seed}/{key[0]}".encode()))
-        for part in rows:
-            for x, y, ok in part.sort_values("ord")[["x", "y", "ok"]].itertuples(index=False):
-                one.add(x, y, bool(ok))
+        # the parts of a batch are only pieces of what arrived: their rows are put in order together
+        arrived = pd.concat(list(rows)).sort_values("ord", kind="stable")
+        for x, y, ok in arrived[["x", "y", "ok"]].itertuples(index=False):
+            one.add(x, y, bool(ok))
         self.held.update((pickle.dumps(one.__dict__),))
         yield pd.DataFrame({"shard": [int(key[0])], "n": [one.n], "t": [len(one.samples)], "s": [int(one.score())]})
 
@@ -47,11 +50,14 @@ class _Shard(StatefulProcessor):
 def suffix_state(df: DataFrame, rule: Rule, order_by: str, shards: int = 8, t: int = 2500, z: int = 20, seed: int = 7) -> DataFrame:
     """shard, n, t, s after every batch; a shard's groups are wholly its own.
 
+    Rows arrive in batches; inside a batch they are taken in the order of
+    ``order_by``, compared by its own type.
+
     Needs the RocksDB state store (``ROCKSDB`` as
     spark.sql.streaming.stateStore.providerClass, which a session may set).
     """
     js = {"ignoreNullFields": "false"}
-    rows = pairs(in_scope(df, rule), rule, F.col(order_by).cast("string").alias("ord")).withColumn("ok", _ok(rule))
+    rows = pairs(in_scope(df, rule), rule, F.col(order_by).alias("ord")).withColumn("ok", _ok(rule))
     rows = rows.select(F.to_json("x", js).alias("x"), F.to_json("y", js).alias("y"), "ok", "ord").withColumn("shard", F.pmod(F.xxhash64("x"), F.lit(shards)).cast("int"))
     return rows.groupBy("shard").transformWithStateInPandas(_Shard(-(-t // shards), z, seed), "shard long, n long, t long, s long", "update", "none")
 
@@ -62,23 +68,26 @@ def last_of_shards(rows: DataFrame) -> DataFrame:
     return last.agg(F.sum("n").alias("scope_rows"), (F.sum(F.col("n") * F.col("s") / F.col("t")) / F.sum("n")).alias("confidence"))
 
 
-def level_sink(df: DataFrame, rule: Rule, path: str, checkpoint: str, eps: float = 0.1, seed=5, kind: str = "fast"):
-    """Adds each batch's level counts to ``path``; a batch that runs again replaces its own part."""
+def level_sink(df: DataFrame, rule: Rule, path: str, checkpoint: str, eps: float = 0.1, **how):
+    """Adds each batch's sketch cells and frequent keys to ``path``; a batch that runs again replaces its own part.
+
+    ``how`` goes to ``LevelSummary.build``.  What a batch adds does not grow with its rows.
+    """
 
     def each(batch: DataFrame, batch_id: int) -> None:
-        rows = pairs(batch, rule)
-        x = [F.col("x")[n] for n in rule.x]
-        found = rows.select("x", "y", F.explode(L.assign(x, eps, seed=seed, kind=kind)).alias("level")).groupBy("level", "x", "y").agg(F.count("*").alias("n"))
-        found.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        held = L.LevelSummary.build(batch, rule.lhs, rule.rhs, eps, **how)
+        held.cells.write.mode("overwrite").parquet(f"{path}/cells/batch={batch_id}")
+        held.tuples.write.mode("overwrite").parquet(f"{path}/keys/batch={batch_id}")
 
     q = df.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
     return q
 
 
-def level_summary(spark: SparkSession, path: str, rule: Rule, eps: float = 0.1) -> L.LevelSummary:
-    """The summary of all batches so far."""
-    tuples = spark.read.parquet(path).groupBy("level", "x", "y").agg(F.sum("n").alias("n"))
-    totals = tuples.groupBy("level").agg(F.sum("n").alias("rows"))
+def level_summary(spark: SparkSession, path: str, rule: Rule, eps: float = 0.1, delta: float = 0.1, seed=5, kind: str = "fast", shape=None) -> L.LevelSummary:
+    """The summary of all batches so far: cells add up, keys unite."""
+    cells = keep(countmin.merge(spark.read.parquet(f"{path}/cells").drop("batch")))
+    keys = keep(spark.read.parquet(f"{path}/keys").drop("batch").distinct())
+    totals = keep(cells.filter("sketch = 'x' and depth = 0").groupBy("level").agg(F.sum("cnt").alias("rows")))
     n = totals.filter("level = -1").agg(F.coalesce(F.sum("rows"), F.lit(0))).first()[0]
-    return L.LevelSummary(rule.lhs, rule.rhs, eps, L.MAX_LEVELS, tuples, totals, None, None, 0, n, None)
+    return L.LevelSummary(rule.lhs, rule.rhs, eps, L.MAX_LEVELS, keys, totals, cells, None, 0, n, (*(shape or countmin.shape(eps**3 / 2, delta)), seed, kind))

@@ -76,15 +76,21 @@ def late_rows(query) -> int:
 
 
 def alerts(df: DataFrame, path: str, checkpoint: str, threshold: float = 0.05):
-    """Appends closed windows to ``path``/line and, per batch, those that moved by more than ``threshold`` to ``path``/alerts."""
+    """Appends closed windows to ``path``/line and those that moved by more than ``threshold`` against the window before to ``path``/alerts.
+
+    Of the history a batch reads only the latest window before its own.
+    """
     from ..operators.audit import shift
 
     def each(batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
-        line = batch.select(F.col("start").alias("bucket"), "scope_rows", "keepers")
-        line.write.mode("overwrite").parquet(f"{path}/line/batch={batch_id}")  # a repeated batch replaces itself
-        whole = spark.read.parquet(f"{path}/line").drop("batch").withColumn("confidence", F.try_divide("keepers", "scope_rows")).withColumn("support", F.lit(1.0))
-        shift(whole, threshold=threshold).filter("alert").write.mode("overwrite").parquet(f"{path}/alerts")
+        batch.select(F.col("start").alias("bucket"), "scope_rows", "keepers").write.mode("overwrite").parquet(f"{path}/line/batch={batch_id}")  # a repeated batch replaces itself
+        line = spark.read.parquet(f"{path}/line/batch={batch_id}")
+        before = spark.read.schema(line.schema).parquet(f"{path}/last/batch={batch_id - 1}") if batch_id else line.limit(0)
+        both = before.withColumn("old", F.lit(True)).union(line.withColumn("old", F.lit(False)))
+        moved = shift(both.withColumn("confidence", F.try_divide("keepers", "scope_rows")).withColumn("support", F.lit(1.0)), threshold=threshold)
+        moved.filter("alert and not old").drop("old").write.mode("overwrite").parquet(f"{path}/alerts/batch={batch_id}")
+        both.orderBy(F.desc("bucket")).limit(1).drop("old").write.mode("overwrite").parquet(f"{path}/last/batch={batch_id}")
 
     q = df.writeStream.outputMode("append").foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()

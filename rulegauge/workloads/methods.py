@@ -168,9 +168,13 @@ def _(spark, sf):
     return inner.group_conf(web(spark, sf), WEB_TYPE, {"obj": 1, "day": 3}, "reservoir", 40, family=Priority(["event_id"], "portable")).withColumn("conf_x", F.round("conf_x", 6))
 
 
-@add("group_heavy")
+@add("group_heavy", f"with t as (select size, count(*) as n from ({WEB}) where obj = 1 and day = 3 group by 1) select sum(n)::bigint as n_seen, true as never_over, true as off_by_less from t")
 def _(spark, sf):
-    return inner.group_conf(web(spark, sf), web_rule(), {"obj": 1, "day": 3}, "heavy", 20)
+    """Counters promise a count at most n / capacity under the exact one and never over it."""
+    rows, x = web(spark, sf), {"obj": 1, "day": 3}
+    top = inner.group_conf(rows, web_rule(), x, "exact").select(F.col("top").alias("exact"))
+    both = inner.group_conf(rows, web_rule(), x, "heavy", 20).crossJoin(top)  # two single rows
+    return both.select("n_seen", (F.col("top") <= F.col("exact")).alias("never_over"), (F.col("exact") - F.col("top") <= F.col("n_seen") / 20).alias("off_by_less"))
 
 
 @add("group_compare")
@@ -217,9 +221,14 @@ _OK = "(not (type = 'ECONOMY') or price < 500) and (not (country = 'NATION_3') o
 _two_scan("two_scan_asserted", "", _ALL, _ALL, "variable", rule=ASSERTED, ok=_OK, y=["price", "tax"])
 
 
-@add("two_scan_heavy")
+@add("two_scan_heavy", f"with s as (select {', '.join(RX)} from ({RETAIL}) where {_THIRD} order by {H(7, *LINE_ID)}, {LINE} limit 2500) select (select count(*) from s) as sampled, (select count(*) from (select distinct * from s)) as groups, true as within_counters")
 def _(spark, sf):
-    return two_scan.two_scan(retail(spark, sf), retail_rule("third"), LINE_ID, inner="heavy")
+    """Against exact counts of the same groups: counters read low, by at most 1 / capacity."""
+    rows, rule = retail(spark, sf), retail_rule("third")
+    a = two_scan.two_scan(rows, rule, LINE_ID, inner="heavy", kind="portable")
+    b = two_scan.two_scan(rows, rule, LINE_ID, inner="exact", kind="portable").select(F.col("confidence").alias("exact"))
+    ok = (F.col("confidence") <= F.col("exact") + 1e-9) & (F.col("confidence") >= F.col("exact") - 1 / 20)
+    return a.crossJoin(b).select("sampled", "groups", ok.alias("within_counters"))  # two single rows
 
 
 @add("two_scan_replacement")
@@ -303,9 +312,33 @@ def _(spark, sf):
     return suffix.suffix_exact(read(spark, sf, "orders"), rule, ["o_orderkey"]).select(F.col("keepers").cast("bigint").alias("keepers"))
 
 
-@add("suffix_reservoir")
+def _suffix_reservoir_sql(source: str, where: str, x: list[str], y: list[str], ids: list[str], order: list[str], t=2500, z=20) -> str:
+    """Every sampled row against the z rows of least priority among it and the rows after it in its group."""
+    same = " and ".join(f"r.{c} is not distinct from s.{c}" for c in x)
+    after = lambda p: "(" + ", ".join(f"{p}.{c}" for c in [*order, *ids]) + ")"
+    own = " and ".join(f"{c} is not distinct from s_{c}" for c in y)
+    return f"""
+with rel as (select *, {H(8, *ids)} as prio from ({source}) where {where}),
+sample as (select row_number() over () as i, * from (select * from rel order by {H(7, *ids)}, {", ".join(ids)} limit {t})),
+held as (select s.i, {", ".join(f"s.{c} as s_{c}, r.{c}" for c in y)} from sample s join rel r on {same} and {after('r')} >= {after('s')} qualify row_number() over (partition by s.i order by r.prio) <= {z}),
+counted as (select i, {", ".join(f"s_{c}, {c}" for c in y)}, count(*) as n from held group by all),
+scored as (select i, coalesce(max(n) filter ({own}), 0) > coalesce(max(n) filter (not ({own})), 0) as hit from counted group by i)
+select count(*) as sampled, round(count(*) filter (hit) / count(*), 6) as confidence from scored"""
+
+
+@add("suffix_reservoir", _suffix_reservoir_sql(RETAIL, "true", RX, RY, LINE_ID, ["l_shipdate"]))
+def _(spark, sf):
+    return _suffix_est(suffix.suffix(retail(spark, sf), retail_rule("all"), LINE_ID, ["l_shipdate"], kind="portable"))
+
+
+@add("suffix_reservoir_economy", _suffix_reservoir_sql(RETAIL, _ECO, RX, RY, LINE_ID, ["l_shipdate"]))
+def _(spark, sf):
+    return _suffix_est(suffix.suffix(retail(spark, sf), retail_rule("economy"), LINE_ID, ["l_shipdate"], kind="portable"))
+
+
+@add("suffix_reservoir_variable", _suffix_reservoir_sql(RETAIL, "true", RX, RY, LINE_ID, ["l_shipdate"]).replace("qualify row", f"where s.{_ECO} qualify row"))
 def _(spark, sf):
-    return suffix.suffix(retail(spark, sf), retail_rule("all"), LINE_ID, ["l_shipdate"])
+    return _suffix_est(suffix.suffix(retail(spark, sf), retail_rule("economy"), LINE_ID, ["l_shipdate"], mode="variable", kind="portable"))
 
 
 @add("suffix_heavy")
@@ -322,85 +355,146 @@ def _(spark, sf):
 
 EPS = 0.2
 _TOP, _RATES = levels.shared(EPS), levels.rates(EPS)
-_U = f"cast({H(5, 'obj', 'day')} as double) / 1152921504606846976.0"
-LEVEL_ROWS = f"""
+_LAST = 14
+_GROUP, _PAIR = EPS**2 / 2, EPS * (EPS**2 / 2)
+
+
+def _level_rows(member) -> str:
+    """The relation's rows by level, the frequencies of pairs and groups, and the heavy ones; ``member(k)`` tells the rows of level k."""
+    return f"""
 rel as (select * from ({WEB})),
-lv as (select -1 as level, * from rel {" ".join(f"union all select {k}, * from rel where {_U} <= {_RATES[k]!r}" for k in range(_TOP + 1, 15))}),
+lv as (select -1 as level, * from rel {" ".join(f"union all select {k}, * from rel where {member(k)} <= {_RATES[k]!r}" for k in range(_TOP + 1, _LAST + 1))}),
 tuples as (select level, obj, day, size, count(*) as n_xy from lv group by all),
 freq as (select *, sum(n_xy) over (partition by level, obj, day) as n_x from tuples),
 totals as (select level, count(*) as rows from lv group by level),
-heavy as (select f.* from freq f join totals t using (level) where n_x >= {EPS**2 / 2!r} * rows and n_xy >= {EPS**2 / 2!r} * rows)"""
+heavy as (select f.* from freq f join totals t using (level) where n_x >= {_GROUP!r} * rows and n_xy >= {_PAIR!r} * rows)"""
+
+
+def _own_hash(k: int) -> str:
+    return f"cast({H(f'5/{k}', 'obj', 'day')} as double) / 1152921504606846976.0"
+
+
+LEVEL_ROWS = _level_rows(lambda k: f"cast({H(5, 'obj', 'day')} as double) / 1152921504606846976.0")
+
 
+def _found_sql(r: float, where: str = "true") -> str:
+    """obj, day, k, rate, kept of the groups that the bands pick for one shift."""
+    bands = " ".join(f"when n_x > {r / 2 ** (k + 1)!r} * n then {k}" for k in range(_LAST + 1))
+    rate = " ".join(f"when {k} then {_RATES[k]!r}" for k in range(_LAST + 1))
+    return f"""(select obj, day, k, case k {rate} end as rate, max(n_xy) as kept
+  from (select *, case {bands} else {_LAST} end as k from (select heavy.*, (select count(*) from rel) as n from heavy where {where}))
+  where level = case when k <= {_TOP} then -1 else k end group by obj, day, k)"""
 
-def _kept_sql(r: float) -> str:
-    bands = " ".join(f"when n_x > {r / 2 ** (k + 1)!r} * n then {k}" for k in range(15))
-    rate = " ".join(f"when {k} then {_RATES[k]!r}" for k in range(15))
-    return f"""(select coalesce(sum(kept / case k {rate} end), 0) as kept, count(*) as groups from (select obj, day, k, max(n_xy) as kept
-  from (select *, case {bands} else 14 end as k from (select heavy.*, (select count(*) from rel) as n from heavy))
-  where level = case when k <= {_TOP} then -1 else k end group by obj, day, k))"""
+
+def _kept_sql(r: float, where: str = "true") -> str:
+    return f"(select coalesce(sum(kept / rate), 0) as kept, count(*) as groups from {_found_sql(r, where)})"
 
 
 _R = levels.shifts(1, 3)[0]
 _R3 = levels.shifts(3, 3)
+_LEVELS_EST = f"select groups, round(kept, 3) as keepers, round(least(1, kept / (select count(*) from rel)), 6) as confidence from {_kept_sql(_R)}"
 
 
 @add("levels_rates", f"with {LEVEL_ROWS} select level, rows from totals")
 def _(spark, sf):
     rows = web(spark, sf)
-    return rows.select(F.explode(levels.assign([F.col("obj"), F.col("day")], EPS, 14, kind="portable")).alias("level")).groupBy("level").agg(F.count("*").alias("rows"))
+    return rows.select(F.explode(levels.assign([F.col("obj"), F.col("day")], EPS, _LAST, kind="portable")).alias("level")).groupBy("level").agg(F.count("*").alias("rows"))
+
+
+def _levels(spark, sf, freq="exact", **how):
+    return levels.levels(web(spark, sf), web_rule(), EPS, kind="portable", max_levels=_LAST, freq=freq, **how)
 
 
-def _levels(spark, sf, **how):
-    return levels.levels(web(spark, sf), web_rule(), EPS, kind="portable", max_levels=14, **how)
+def _levels_est(df: DataFrame) -> DataFrame:
+    return df.select("groups", F.round("keepers", 3).alias("keepers"), F.round("confidence", 6).alias("confidence"))
 
 
-@add("levels_fixed", f"with {LEVEL_ROWS} select groups, round(kept, 3) as keepers, round(kept / (select count(*) from rel), 6) as confidence from {_kept_sql(_R)}")
+@add("levels_fixed", f"with {LEVEL_ROWS} {_LEVELS_EST}")
 def _(spark, sf):
-    return _levels(spark, sf).select("groups", F.round("keepers", 3).alias("keepers"), F.round("confidence", 6).alias("confidence"))
+    return _levels_est(_levels(spark, sf))
 
 
-@add("levels_median", f"with {LEVEL_ROWS} select round(median(kept) / (select count(*) from rel), 6) as confidence from ({' union all '.join('select kept from ' + _kept_sql(r) for r in _R3)})")
+@add("levels_median", f"with {LEVEL_ROWS} select round(least(1, median(kept) / (select count(*) from rel)), 6) as confidence from ({' union all '.join('select kept from ' + _kept_sql(r) for r in _R3)})")
 def _(spark, sf):
     return _levels(spark, sf, repeats=3).select(F.round("confidence", 6).alias("confidence"))
 
 
 @add("levels_heavy", f"with {LEVEL_ROWS} select level, obj, day, size, n_xy, n_x::bigint as n_x from heavy")
 def _(spark, sf):
-    held = levels.LevelSummary.build(web(spark, sf), ["obj", "day"], ["size"], EPS, kind="portable", levels=14)
+    held = levels.LevelSummary.build(web(spark, sf), ["obj", "day"], ["size"], EPS, freq="exact", kind="portable", levels=_LAST)
     return held.heavy().select("level", "x.obj", "x.day", "y.size", "n_xy", "n_x")
 
 
-@add("levels_merge", f"with {LEVEL_ROWS} select round(kept / (select count(*) from rel), 6) as confidence from {_kept_sql(_R)}")
+@add("levels_merge", f"with {LEVEL_ROWS} select round(least(1, kept / (select count(*) from rel)), 6) as confidence from {_kept_sql(_R)}")
 def _(spark, sf):
     rows = web(spark, sf)
-    a, b = (levels.LevelSummary.build(rows.filter(f"day {op} 15"), ["obj", "day"], ["size"], EPS, kind="portable", levels=14) for op in ("<=", ">"))
+    a, b = (levels.LevelSummary.build(rows.filter(f"day {op} 15"), ["obj", "day"], ["size"], EPS, freq="exact", kind="portable", levels=_LAST) for op in ("<=", ">"))
     return a.merge(b).estimate(web_rule(), fixed=True).select(F.round("confidence", 6).alias("confidence"))
 
 
-@add("levels_variable")
+_LATER = Rule(["obj", "day"], ["size"], [Pattern(day=Cmp("<", 11))], "web_first_days")
+
+
+@add("levels_variable", f"""
+with {LEVEL_ROWS}, s as (select day from rel order by {H(7, 'event_id')}, event_id limit 2500), c as (select count(*) filter (day < 11) * ((select count(*) from rel) / count(*)) as scope from s)
+select groups, round(scope, 3) as scope_rows, round(kept, 3) as keepers, round(least(1, kept / scope), 6) as confidence from {_kept_sql(_R, 'day < 11')}, c""")
 def _(spark, sf):
-    return _levels(spark, sf, mode="variable", id_cols=["event_id"])
+    out = levels.levels(web(spark, sf), _LATER, EPS, mode="variable", kind="portable", max_levels=_LAST, freq="exact", id_cols=["event_id"])
+    return out.select("groups", F.round("scope_rows", 3).alias("scope_rows"), F.round("keepers", 3).alias("keepers"), F.round("confidence", 6).alias("confidence"))
 
 
-@add("levels_independent_hashes")
+@add("levels_independent_hashes", f"with {_level_rows(_own_hash)} {_LEVELS_EST}")
 def _(spark, sf):
-    return levels.levels(web(spark, sf), web_rule(), EPS, nested=False, max_levels=15)
+    return _levels_est(_levels(spark, sf, nested=False))
+
+
+def _sketched_sql() -> str:
+    """LEVEL_ROWS with frequencies read off Count-Min cells, for the keys that reach half of a heavy pair's share."""
+    depth, width = countmin.shape(EPS**3 / 2, 0.1)
+    base = LEVEL_ROWS[: LEVEL_ROWS.index("freq as")] + LEVEL_ROWS[LEVEL_ROWS.index("totals as") : LEVEL_ROWS.index(",\nheavy as")]
+
+    def est(name: str, seed: str, cols: str, key: list[str]) -> str:
+        at = lambda d: f"({H(f'{seed}/{d}', *key)} % {width})::int"
+        cells = " union all ".join(f"select level, {d} as d, {at(d)} as b, count(*) as cnt from lv group by all" for d in range(depth))
+        hit = " union all ".join(f"select k.*, cnt from (select distinct level, {cols} from keys) k join {name}_cells c on k.level = c.level and c.d = {d} and c.b = {at(d).replace('level', 'k.level')}" for d in range(depth))
+        return f"{name}_cells as ({cells}), {name} as (select level, {cols}, min(cnt) as est from ({hit}) group by all)"
+
+    return f"""{base},
+keys as (select level, obj, day, size from tuples join totals using (level) where n_xy >= {EPS**3 / 4!r} * rows),
+{est('ex', 'x5', 'obj, day', ['level', 'obj', 'day'])}, {est('exy', 'xy5', 'obj, day, size', ['level', 'obj', 'day', 'size'])},
+heavy as (select level, obj, day, size, exy.est as n_xy, ex.est as n_x from exy join ex using (level, obj, day) join totals using (level) where ex.est >= {_GROUP!r} * rows and exy.est >= {_PAIR!r} * rows)"""
 
 
-@add("levels_sketch")
+@add("levels_sketch", f"with {_sketched_sql()} {_LEVELS_EST}")
 def _(spark, sf):
-    return levels.levels(web(spark, sf), web_rule(), EPS, freq="sketch", max_levels=15)
+    return _levels_est(_levels(spark, sf, freq="sketch", keys="counted"))
 
 
-@add("levels_sketch_candidates")
+@add("levels_sketch_keys", f"with {_sketched_sql()} select level, obj, day, size, n_xy, n_x from heavy")
 def _(spark, sf):
-    return levels.levels(web(spark, sf), web_rule(), EPS, freq="sketch", candidates=200, max_levels=15)
+    held = levels.LevelSummary.build(web(spark, sf), ["obj", "day"], ["size"], EPS, kind="portable", levels=_LAST, keys="counted")
+    return held.heavy().select("level", "x.obj", "x.day", "y.size", "n_xy", "n_x")
+
+
+@add("levels_sketch_candidates", f"with {_sketched_sql()} {_LEVELS_EST}")
+def _(spark, sf):
+    # bounded counters; at these sizes they hold every heavy pair, so the estimate is that of counted keys
+    return _levels_est(_levels(spark, sf, freq="sketch", keys="frequent"))
 
 
-@add("levels_error_parts")
+_BAND = "case " + " ".join(f"when n_x > {1.5 / 2 ** (k + 1)!r} * n then {k}" for k in range(_LAST + 1)) + f" else {_LAST} end"
+
+
+@add("levels_error_parts", f"""
+with {LEVEL_ROWS}, t0 as (select obj, day, size, count(*) as n from rel group by all), t1 as (select obj, day, sum(n) as n_x, max(n) as kept, (select count(*) from rel) as n from t0 group by obj, day),
+truth as (select *, {_BAND} as true_k from t1), found as (select * from {_found_sql(1.5)}),
+b as (select case when f.k is null then 'missed' when t.true_k is null or t.true_k <> f.k then 'wrong' else 'frequency' end as part, coalesce(f.kept / f.rate, 0) as got, t.kept as kept, f.rate as rate
+  from truth t full outer join found f on t.obj = f.obj and t.day = f.day)
+select part, count(*) as groups, round(sum(abs(got - case part when 'frequency' then kept / rate when 'missed' then kept else 0 end)), 3) as amount from b group by part""")
 def _(spark, sf):
     rows = web(spark, sf)
-    return levels.LevelSummary.build(rows, ["obj", "day"], ["size"], EPS).error_parts(rows, web_rule())
+    held = levels.LevelSummary.build(rows, ["obj", "day"], ["size"], EPS, freq="exact", kind="portable", levels=_LAST)
+    return held.error_parts(rows, web_rule()).withColumn("amount", F.round("amount", 3))
 
 
 _CELLS = "with e as (select * from events), " + "cells as (" + " union all ".join(f"select {d} as depth, ({H(f'cm/{d}', 'user_id')} % 64)::int as bucket, count(*) as cnt from e group by 2" for d in range(3)) + ")"
@@ -505,7 +599,20 @@ def _(spark, sf):
     return audit.first_significant(_timeline(spark, sf), "bucket", 0.5, 0.5).select("bucket")
 
 
-@add("audit_backfill")
+_BACKFILL = f"""
+with rel as (select *, year(l_shipdate)::int as batch, {H(7, *LINE_ID)} as p1, {H(8, *LINE_ID)} as p2 from ({RETAIL})),
+sizes as (select batch, count(*) as n from rel group by batch),
+sample as (select * from rel qualify row_number() over (partition by batch order by p1, {LINE}) <= 500),
+t as (select batch, count(*) as t from sample group by batch),
+keys as (select batch, type, name, country, count(*) as w from sample group by all),
+watched as (select r.*, w from rel r join keys k on r.batch is not distinct from k.batch and r.type = k.type and r.name = k.name and r.country = k.country
+  qualify row_number() over (partition by r.batch, r.type, r.name, r.country order by p2, {", ".join("r." + c for c in LINE_ID)}) <= 20),
+tuples as (select batch, type, name, country, w, price, tax, itemid, count(*) as n from watched where {_ECO} group by all),
+tops as (select batch, w, max(n) / sum(n) as c from tuples group by batch, type, name, country, w)
+select batch, any_value(n) as n, round(sum(w) / any_value(t), 6) as support, round(sum(w * c) / sum(w), 6) as confidence from tops join sizes using (batch) join t using (batch) group by batch"""
+
+
+@add("audit_backfill", _BACKFILL)
 def _(spark, sf):
     from ..plans.store import shared_dir
 
@@ -514,8 +621,8 @@ def _(spark, sf):
     retail(spark, sf).select(*dict.fromkeys([*RX, *RY, *LINE_ID]), F.year("l_shipdate").alias("year")).write.partitionBy("year").parquet(path)
     rows = spark.read.parquet(path)
     years = [r["year"] for r in rows.select("year").distinct().collect()]  # a summary of each, however long the history
-    held = {y: two_scan.TwoScanSummary.build(rows.filter(F.col("year").eqNullSafe(F.lit(y))), RX, RY, LINE_ID, t=500) for y in years}
-    return audit.backfill(held, retail_rule("economy"))
+    held = {y: two_scan.TwoScanSummary.build(rows.filter(F.col("year").eqNullSafe(F.lit(y))), RX, RY, LINE_ID, t=500, kind="portable") for y in years}
+    return audit.backfill(held, retail_rule("economy")).select("batch", "n", F.round("support", 6).alias("support"), F.round("confidence", 6).alias("confidence"))
 
 
 LOCAL = Rule(RX, RY, [Pattern(type="ECONOMY"), Pattern(country="NATION_1"), Pattern(type=["STANDARD", "PROMO"], country=NotIn(("NATION_1", "NATION_2")))], "local")
@@ -538,23 +645,28 @@ def _(spark, sf):
 
 @add("local_cube", f"""
 with t as (select type, name, country, price, tax, itemid, count(*) as n from ({RETAIL}) group by all), g as (select type, name, country, sum(n) as n_x, max(n) as kept from t group by all)
-select type, country, grouping(type, country)::bigint as gid, sum(n_x)::bigint as scope_rows, sum(kept)::bigint as keepers, round(sum(kept) / sum(n_x), 6) as confidence from g group by cube (type, country)""")
+select type, name, country, grouping(type, name, country)::bigint as gid, sum(n_x)::bigint as scope_rows, sum(kept)::bigint as keepers, round(sum(kept) / sum(n_x), 6) as confidence from g group by cube (type, name, country)""")
 def _(spark, sf):
-    stats = exact.group_stats(retail(spark, sf), retail_rule("all")).select("x.*", "n_x", "kept")
-    out = stats.cube("type", "country").agg(F.grouping_id().alias("gid"), F.sum("n_x").alias("scope_rows"), F.sum("kept").alias("keepers"))
-    return out.withColumn("confidence", F.round(F.col("keepers") / F.col("scope_rows"), 6))
+    return audit.cube(retail(spark, sf), RX, RY).withColumn("confidence", F.round("confidence", 6))
 
 
-@add("local_cube_sampled")
+@add("local_cube_sampled", f"""
+with rel as (select *, {H(8, *LINE_ID)} as p2 from ({RETAIL})), sample as (select * from rel order by {H(7, *LINE_ID)}, {LINE} limit 2500),
+keys as (select type, country, count(*) as w from sample group by all),
+watched as (select r.type, r.country, tax, w from rel r join keys k on r.type = k.type and r.country = k.country qualify row_number() over (partition by r.type, r.country order by p2, {LINE}) <= 20),
+tuples as (select type, country, w, tax, count(*) as n from watched group by all), tops as (select type, country, w, max(n) / sum(n) as c from tuples group by type, country, w)
+select type, country, grouping(type, country)::bigint as gid, round(sum(w) * ((select count(*) from rel) / 2500), 3) as scope_rows, round(sum(w * c) / sum(w), 6) as confidence from tops group by cube (type, country)""")
 def _(spark, sf):
-    return audit.cube_of_summary(two_scan.TwoScanSummary.build(retail(spark, sf), ["type", "country"], ["tax"], LINE_ID))
+    held = two_scan.TwoScanSummary.build(retail(spark, sf), ["type", "country"], ["tax"], LINE_ID, kind="portable")
+    return audit.cube_of_summary(held).select("type", "country", "gid", F.round("scope_rows", 3).alias("scope_rows"), F.round("confidence", 6).alias("confidence"))
 
 
 @add("local_discover")
 def _(spark, sf):
+    """Greedy choice on the driver among the cells of the whole antecedent's cube; compared with brute force in the tests."""
     rows = retail(spark, sf)
-    found = audit.discover(audit.cube(rows, ["type", "country"], ["l_returnflag"]), ["type", "country"], 0.3, 0.5, rows.count())
-    return T.to_relation(spark, Rule(["type", "country"], ["l_returnflag"], found or [Pattern()]))
+    found = audit.discover(audit.cube(rows, RX, ["l_returnflag"]), RX, 0.53, 0.3, rows.count())
+    return T.to_relation(spark, Rule(RX, ["l_returnflag"], found or [Pattern()]))
 
 
 # --- generated relations --------------------------------------------------------------
@@ -579,7 +691,8 @@ _closed("synth_hamming", lambda s: synth.hamming(s, _A, _B), _XY, "select 16::bi
 def syn_sql(n: int, z: float, kind: int, seed: int, groups: int) -> str:
     other = "pos" if kind == 1 else "k + (pos - k) % rivals"
     return f"""
-with s as (select i::bigint as gid, greatest(1, floor({n} * pow(i::double, {-z!r}) / (select sum(pow(j::double, {-z!r})) from range(1, {groups + 1}) t(j))))::bigint as n_g from range(1, {groups + 1}) t(i)),
+with f as (select i::bigint as gid, floor({n} * pow(i::double, {-z!r}) / (select sum(pow(j::double, {-z!r})) from range(1, {groups + 1}) t(j)))::bigint as n_g from range(1, {groups + 1}) t(i)),
+s as (select * from f where n_g > 0 union all select {groups} + i, 1 from range(1, 1 + {n} - (select sum(n_g)::bigint from f)) t(i)),
 c as (select *, cast({H(seed, 'gid')} as double) / 1152921504606846976.0 as c from s),
 k as (select *, greatest(1, round(c * n_g))::bigint as k from c),
 r as (select *, greatest(1, greatest(floor(1 / greatest(c, 1e-9)), ceil((n_g - k) / greatest(k - 1, 1))))::bigint as rivals from k),
@@ -593,7 +706,10 @@ for _kind in (1, 2):
         _closed(f"synth_family{_kind}_z{str(_z).replace('.', '')}", lambda s, k=_kind, z=_z: synth.syn(s, 20000, z, k, 2000), _XY, syn_sql(20000, _z, _kind, 1, 2000))
 
 
-@add("synth_source")
+@add("synth_source", "select 2000::bigint as n, 2000::bigint as positions, 50::bigint as groups, true as mostly_kept")
 def _(spark, sf):
+    """The readers draw from seeded generators of their own, which SQL lacks: counts and the planted share are checked."""
     synth.register_source(spark)
-    return brief(exact.exact(spark.read.format("rule_synthetic").options(n="2000", groups="50").load(), _XY))
+    rows = spark.read.format("rule_synthetic").options(n="2000", groups="50").load()
+    kept = exact.exact(rows, _XY).select("confidence")
+    return rows.agg(F.count("*").alias("n"), F.count_distinct("pos").alias("positions"), F.count_distinct("x").alias("groups")).crossJoin(kept).select("n", "positions", "groups", F.col("confidence").between(0.85, 0.95).alias("mostly_kept"))

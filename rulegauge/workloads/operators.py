@@ -10,7 +10,7 @@ from ..functions import tableau as T
 from ..functions.hashing import file_identity, portable
 from ..model import Between, Cmp, Like, NotIn, Pattern, Rule
 from ..operators import countmin
-from ..operators.exact import pairs
+from ..operators.exact import in_scope, pairs
 from ..plans import sqlface
 from ..plans.store import shared_dir
 from ..sources import tables
@@ -56,10 +56,11 @@ def _(spark, sf):
     return out
 
 
-@add("op_row_identity")
+@add("op_row_identity", "select 'lineitem.parquet' as row_file, count(*) as n, count(*) as distinct_n, count(*) - 1 as last from lineitem")
 def _(spark, sf):
     rows = file_identity(read(spark, sf, "lineitem"))
-    return rows.groupBy("row_file").agg(F.count("*").alias("n"), F.count_distinct("row_index").alias("distinct_n"))
+    table_of = F.regexp_extract("row_file", r"([^/]*\.parquet)(/[^/]*)?$", 1).alias("row_file")
+    return rows.groupBy(table_of).agg(F.count("*").alias("n"), F.count_distinct("row_file", "row_index").alias("distinct_n"), F.max("row_index").alias("last"))
 
 
 @add("op_sql_rule", sqlface.exact_sql("select * from orders", Rule(["o_custkey"], ["o_orderpriority"])))
@@ -78,7 +79,7 @@ def _(spark, sf):
     return spark.read.schema("n long, top long, batch string").parquet(path).select("batch", "n", "top")
 
 
-@add("op_observed_rows")
+@add("op_observed_rows", "select count(*) as n, true as ran from lineitem")
 def _(spark, sf):
     seconds, n = tables.timed(read(spark, sf, "lineitem").select("l_orderkey"))
     return spark.createDataFrame([(n, seconds >= 0)], "n long, ran boolean")
@@ -542,10 +543,10 @@ def _(spark, sf):
     return spark.sql("from rg_pipe |> where o_totalprice > 1000 |> aggregate count(*) as n group by o_orderpriority")
 
 
-@add("op_plan_checks")
+@add("op_plan_checks", "select 4 as scans, true as pushed")
 def _(spark, sf):
     from ..plans import inspect
     from ..sources.views import retail_rule
 
-    d = pairs(retail(spark, sf).filter(T.scope(retail_rule("economy"))), retail_rule("economy"))
+    d = pairs(in_scope(retail(spark, sf), retail_rule("economy")), retail_rule("economy"))
     return spark.createDataFrame([(inspect.scan_count(d), any("p_type" in f for f in inspect.pushed_filters(d)))], "scans int, pushed boolean")

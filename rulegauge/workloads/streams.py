@@ -5,9 +5,11 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..model import Rule
+from ..operators import countmin
 from ..operators.suffix import suffix_one_pass  # noqa: F401  (the batch twin)
 from ..plans.store import shared_dir
 from ..streaming import state, windows
+from .methods import H
 
 Q: dict = {}
 S: dict[str, str] = {}
@@ -78,18 +80,22 @@ def _(spark, sf):
     return _sink(spark, windows.agreement(a, b, "user_id").select("id_a", "id_b"))
 
 
-@add("stream_alerts")
+@add("stream_alerts", f"with line as ({_window_sql("date_trunc('day', ts)::timestamp", 1)}), d as (select *, abs(keepers / scope_rows - lag(keepers / scope_rows) over (order by start)) as d from line) select start as bucket, scope_rows, keepers from d where d > 0.02")
 def _(spark, sf):
     out = shared_dir(spark)
     windows.alerts(windows.confidence_by_window(_events(spark, sf), BY_USER), out, shared_dir(spark), 0.02)
-    return spark.read.parquet(f"{out}/alerts")
+    return spark.read.parquet(f"{out}/alerts").select("bucket", "scope_rows", "keepers")
 
 
-@add("stream_level_sink")
+_SINK = {"seed": 5, "kind": "portable"}
+
+
+@add("stream_level_sink", " union all ".join(f"select 'x' as sketch, {d} as depth, ({H(f'x5/{d}', '-1', 'user_id')} % {countmin.shape(0.2**3 / 2, 0.1)[1]})::int as bucket, count(*) as cnt from events group by all" for d in range(3)))
 def _(spark, sf):
+    """Cells of the groups of level -1 after all batches."""
     out = shared_dir(spark)
-    state.level_sink(_events(spark, sf), BY_USER, out, shared_dir(spark), 0.2)
-    return state.level_summary(spark, out, BY_USER, 0.2).estimate(BY_USER, fixed=True)
+    state.level_sink(_events(spark, sf), BY_USER, out, shared_dir(spark), 0.2, **_SINK)
+    return state.level_summary(spark, out, BY_USER, 0.2, **_SINK).cells.filter("level = -1 and sketch = 'x'").select("sketch", "depth", "bucket", "cnt")
 
 
 @add("stream_suffix_state")
