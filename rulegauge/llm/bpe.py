@@ -132,12 +132,13 @@ def numbered(docs: DataFrame, rest: list[str], buckets: int, chunk: int = CHUNK)
         def closed():
             """The rows of the chunk that ``held`` makes up."""
             name = (part << 24) + k
-            words = pa.chunked_array([w for w, _, _ in held], pa.string()).dictionary_encode().unify_dictionaries()
-            codes = [c.indices.to_numpy(zero_copy_only=False).astype("<u4") for c in words.chunks]
-            for (_, at, own), c in zip(held, codes):
+            words = pa.concat_arrays([w for w, _, _ in held]).dictionary_encode()
+            codes, done = words.indices.to_numpy(zero_copy_only=False).astype("<u4"), 0
+            for found, at, own in held:
+                c, done = codes[done : done + len(found)], done + len(found)
                 data = [_halves(c[a:b]) for a, b in zip(at[:-1].tolist(), at[1:].tolist())]
                 yield pa.record_batch([pa.array([name] * len(data), pa.int64()), pa.nulls(len(data), pa.int32()), pa.nulls(len(data), pa.binary()), pa.array(data, pa.binary()), *own], names)
-            distinct = words.chunk(0).dictionary.cast(pa.binary()).to_pylist() if words.num_chunks else []
+            distinct = words.dictionary.cast(pa.binary()).to_pylist()
             if distinct:
                 of = np.fromiter(map(zlib.crc32, distinct), np.uint32, len(distinct)) & np.uint32(buckets - 1)
                 order = np.argsort(of, kind="stable").astype("<u4")

@@ -300,6 +300,9 @@ def test_bpe(spark, sf, docs, odd):
         digest = lambda s: hashlib.sha256(s.encode()).hexdigest()
         return len(ids), digest(" ".join(map(str, ids))), digest(made.decode(ids, skip_special_tokens=False))
 
+    assert Q.QUERIES["op9_bpe"](spark, sf).count() == len(docs)
+    for n in (1, 3, 16):  # chunks without any word keep their rows
+        assert bpe.digests(odd.repartition(n)).count() == odd.count() == bpe.encode(odd.repartition(n)).count()
     for r in Q.QUERIES["op9_bpe"](spark, sf).collect():
         assert (r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) == want(docs[r["doc_id"]]["text"])
     for r in bpe.digests(odd, chunk=8).collect():
