@@ -2,11 +2,11 @@
 
 Two generative bag-of-n-gram models share ``BUCKETS`` hashed buckets of words
 and word pairs: one of the target (documents labelled good), one of the raw
-corpus (every document).  A document's log importance weight is the mean, over
-its n-grams, of the log ratio of the bucket probabilities, times ``sharpness``;
-adding Gumbel noise made from a hash of the document's id and keeping the k
-largest sums samples k documents without replacement in proportion to their
-weights.  The mean keeps long texts from being judged by their length.
+corpus (every document).  A document's importance weight is the likelihood
+ratio of the two models, so its log is the sum, over its n-grams, of the log
+ratio of the bucket probabilities; adding Gumbel noise made from a hash of the
+document's id and keeping the k largest sums samples k documents without
+replacement in proportion to their weights.
 
 The k-th largest key is found by counting: histograms of the key column narrow
 the interval that holds it until few rows are left, so no task sorts or holds
@@ -16,7 +16,9 @@ Defined cases: null and empty texts have no n-gram and weight 0; labels with
 null quality or id are not used; rows with a null id share one noise value;
 rows equal in key and id are kept or left together only as far as k allows by
 id order (ties at the threshold go to smaller ids; repeated rows of one id stay
-together); without a good label all weights are 0; extra columns are ignored.
+together); without a good label all weights are 0; a text of any length is
+weighed whole; an empty table gives an empty result; extra columns are ignored,
+whatever their names.
 """
 
 from __future__ import annotations
@@ -31,10 +33,10 @@ from .hashed_words import Numbering, hashed
 
 BUCKETS = 1 << 16
 SHARE = 0.5
-SHARPNESS = 10.0
 #: Bound on the labelled documents that the target model is counted on.
 TARGET = 20_000
-MEMO = 600_000
+#: Most words that a task remembers.
+MEMO = 1 << 18
 _BINS = 4096
 
 
@@ -68,8 +70,9 @@ def bucket_counts(docs: DataFrame) -> np.ndarray:
         at = np.flatnonzero(total)
         yield pa.record_batch([pa.array(at), pa.array(total[at])], ["bucket", "n"])
 
+    counted = docs.select(F.col("text").cast("string")).mapInArrow(run, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n"))
     out = np.zeros(BUCKETS)
-    for r in docs.select(F.col("text").cast("string")).mapInArrow(run, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toLocalIterator():
+    for r in counted.collect():  # at most BUCKETS rows
         out[r["bucket"]] = r["n"]
     return out
 
@@ -86,7 +89,7 @@ def weigh(docs: DataFrame, ratio: np.ndarray) -> DataFrame:
     def run(batches):
         made, ratio = _Grams(), held.value
         for b in batches:
-            got = [float(ratio[g].mean()) if len(g := made.of(x.as_py())) else 0.0 for x in b.column(1)]
+            got = [float(ratio[made.of(x.as_py())].sum()) for x in b.column(1)]
             yield pa.record_batch([b.column(0), pa.array(got, pa.float64())], ["doc_id", "log_weight"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
@@ -119,14 +122,14 @@ def threshold(keys: DataFrame, k: int, few: int = 10_000) -> float:
     return rest[k - above - 1]
 
 
-def select(docs: DataFrame, labels: DataFrame, share: float = SHARE, sharpness: float = SHARPNESS, seed: int = 1) -> DataFrame:
+def select(docs: DataFrame, labels: DataFrame, share: float = SHARE, seed: int = 1) -> DataFrame:
     """doc_id, log_weight, key, selected for every row; about ``share`` of the rows are selected."""
     good = labels.filter(F.col("doc_id").isNotNull() & (F.col("quality") == 1)).select(F.col("doc_id").alias("__id"))
     n_good = good.count()
     good = good.filter(fraction_below(F.col("__id"), TARGET / max(n_good, 1))).distinct()
     target = bucket_counts(docs.join(F.broadcast(good), F.col("doc_id") == F.col("__id"), "left_semi"))
     ratio = log_ratio(target, bucket_counts(docs))
-    key = (F.col("log_weight") * sharpness + gumbel(F.col("doc_id"), seed)).alias("key")
+    key = (F.col("log_weight") + gumbel(F.col("doc_id"), seed)).alias("key")
     keys = stash(weigh(docs, ratio).select("doc_id", "log_weight", key))
     n = keys.count()
     k = round(share * n)
