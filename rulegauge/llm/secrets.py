@@ -14,9 +14,13 @@ Positions.  Spark has no position-giving match function; splitting a text by a
 pattern and extracting the pattern's matches cut it at the same places, and the
 running sums of the lengths of both give every start and end in code points.
 
-Defined cases: null text counts as empty and has no span; repeated rows give
-repeated results; a corpus without identifiers leaves the smoothed uniform
-model; extra columns are ignored.
+Defined cases: null text counts as empty and has no span; texts of any length,
+with any number of matches, are scanned whole, in time that grows little faster
+than both; matches of different kinds may start together (ties) and are listed in
+the order of the kinds; repeated rows give repeated results; an empty table gives
+an empty result; a corpus without identifiers leaves the smoothed uniform model;
+``find`` keeps extra columns, whatever their names, and names its own ``__base``
+and ``__spans``.
 """
 
 from __future__ import annotations
@@ -41,26 +45,40 @@ TOKEN = 16
 _TOKEN = r"[A-Za-z0-9+/_=-]{16,}"
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
 LABELLED = 2_000
+#: Entries whose running sums are made together.
+RUN = 512
 THRESHOLD = 0.5
 
 
+def _starts(steps: Column) -> Column:
+    """Running sums of ``steps`` before each entry, in time that grows little faster than their number.
+
+    An aggregate that appends to an array copies it each time, so the array is
+    cut into runs of ``RUN`` entries: sums of whole runs first, then sums inside
+    each run.
+    """
+    grow = lambda of, first: F.aggregate(
+        of, F.struct(first.alias("at"), F.array().cast("array<int>").alias("out")), lambda a, n: F.struct((a["at"] + n).alias("at"), F.concat(a["out"], F.array(a["at"])).alias("out")), lambda a: a["out"]
+    )
+    runs = F.transform(F.sequence(F.lit(0), F.floor((F.size(steps) - 1) / RUN).cast("int")), lambda k: F.slice(steps, k * RUN + 1, F.lit(RUN)))
+    return let(runs, lambda r: let(grow(F.transform(r, lambda x: F.aggregate(x, F.lit(0), lambda a, n: a + n)), F.lit(0)), lambda first: F.flatten(F.zip_with(r, first, grow))))
+
+
 def spans(text: Column, pattern: str, kind: str, keep=None) -> Column:
     """Array of (start, rank, kind, end, found) of all matches that ``keep`` accepts."""
     parts, found = F.split(text, pattern, -1), F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    rank = [*KINDS, "markov"].index(kind)
 
     def build(p: Column, m: Column) -> Column:
-        start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,found:string>>").alias("out"))
-        step = lambda a, i: let(
-            a["at"] + F.length(F.get(p, i)),
-            lambda b: let(b + F.length(F.get(m, i)), lambda e: F.struct(e.alias("at"), F.concat(a["out"], F.array(F.struct(b.alias("start"), e.alias("end"), F.get(m, i).alias("found")))).alias("out"))),
+        # a match starts after all parts up to its own and all matches before it
+        steps = F.zip_with(F.slice(p, 1, F.size(m)), m, lambda x, y: F.struct(F.length(x).alias("gap"), F.length(y).alias("size"), y.alias("found")))
+        named = lambda s, at: let(
+            at + s["gap"], lambda b: F.struct(b.alias("start"), F.lit(rank).alias("rank"), F.lit(kind).alias("kind"), (b + s["size"]).alias("end"), s["found"].alias("found"))
         )
-        return F.aggregate(F.sequence(F.lit(0), F.size(m) - 1), start, step, lambda a: a["out"])
+        return let(steps, lambda s: F.zip_with(s, _starts(F.transform(s, lambda x: x["gap"] + x["size"])), named))
 
-    rank = [*KINDS, "markov"].index(kind)
     none = F.array().cast("array<struct<start:int,rank:int,kind:string,end:int,found:string>>")
-    all_of = let(parts, lambda p: let(found, lambda m: build(p, m)))
-    named = F.transform(all_of, lambda s: F.struct(s["start"].alias("start"), F.lit(rank).alias("rank"), F.lit(kind).alias("kind"), s["end"].alias("end"), s["found"].alias("found")))
-    out = F.when(text.rlike(pattern), named).otherwise(none)
+    out = F.when(text.rlike(pattern), let(parts, lambda p: let(found, lambda m: build(p, m)))).otherwise(none)
     return F.filter(out, keep) if keep else out
 
 
@@ -80,8 +98,9 @@ def base_spans(text: Column) -> Column:
 def _pairs(token: Column) -> Column:
     """Indexes of the token's transitions; characters outside the alphabet share one place."""
     n = len(ALPHABET) + 1
-    place = lambda i: F.instr(F.lit(ALPHABET), F.substring(token, i, F.lit(1)))
-    return F.when(F.length(token) > 1, F.transform(F.sequence(F.lit(2), F.length(token)), lambda i: place(i - 1) * n + place(i))).otherwise(F.array().cast("array<int>"))
+    place = F.transform(F.slice(F.split(token, ""), F.lit(1), F.length(token)), lambda c: F.instr(F.lit(ALPHABET), c))
+    two = lambda p: F.zip_with(F.slice(p, F.lit(1), F.size(p) - 1), F.slice(p, F.lit(2), F.size(p) - 1), lambda a, b: a * n + b)
+    return F.when(F.length(token) > 1, let(place, two)).otherwise(F.array().cast("array<int>"))
 
 
 def random_strings(spark: SparkSession, n: int = 3_000) -> DataFrame:
@@ -128,13 +147,30 @@ def fit(docs: DataFrame, bound: int = LABELLED) -> MarkovPair:
     return MarkovPair(counts(random_strings(docs.sparkSession)), counts(ordinary_tokens(docs, bound)))
 
 
+def _apart(base: Column, more: Column, good) -> Column:
+    """Spans of ``more`` that ``good`` accepts and that touch none of ``base``.
+
+    Spans of one kind do not overlap, so the last one that starts before a span
+    ends is the only one that can reach into it; binary search finds it.
+    """
+
+    def touched(s: Column, kind: Column) -> Column:
+        step = lambda lo, n: F.when((lo + n <= F.size(kind)) & (F.get(kind, lo + n - 1)["start"] < s["end"]), lo + n).otherwise(lo)
+        before = F.aggregate(F.array(*[F.lit(1 << k) for k in range(27, -1, -1)]), F.lit(0), step)  # a text has fewer than 2**28 spans
+        return F.coalesce(F.get(kind, before - 1)["end"] > s["start"], F.lit(False))
+
+    of_kind = lambda k: F.filter(base, lambda b: b["kind"] == k)
+    kinds = F.array(*[of_kind(k) for k in KINDS])
+    real = F.filter(kinds, lambda k: F.size(k) > 0)
+    return let(real, lambda ks: F.filter(more, lambda s: ~F.exists(ks, lambda k: touched(s, k)) & good(s)))
+
+
 def find(docs: DataFrame, models: MarkovPair, threshold: float = THRESHOLD) -> DataFrame:
     """``docs`` with ``__base`` and ``__spans``: base spans, and all spans, each in order."""
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     more = spans(F.col("__text"), _TOKEN, "markov")
-    apart = lambda s: ~F.exists("__base", lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
     out = docs.withColumn("__text", text).withColumn("__base", F.array_sort(base_spans(F.col("__text"))))
-    out = out.withColumn("__more", F.filter(more, lambda s: apart(s) & (models.score(s["found"]) > threshold)))
+    out = out.withColumn("__more", _apart(F.col("__base"), more, lambda s: models.score(s["found"]) > threshold))
     return out.withColumn("__spans", F.array_sort(F.concat("__base", "__more"))).drop("__text", "__more")
 
 
