@@ -59,8 +59,15 @@ def fold(doc_id: Column, n: int) -> Column:
     return F.crc32(F.encode(id_text(doc_id), "UTF-8")) % n
 
 
+#: Range of ``picked``.
+PICK = 1 << 40
+
+
+def picked(key: Column) -> Column:
+    """A hash of ``key`` below ``PICK``: rows under a threshold are a sample, the same one on every run."""
+    return F.pmod(F.xxhash64(F.lit("pick"), key), F.lit(PICK))
+
+
 def fraction_below(key: Column, share: float) -> Column:
     """True for about ``share`` of all keys, the same ones on every run."""
-    if share >= 1.0:
-        return F.lit(True)
-    return F.pmod(F.xxhash64(F.lit("pick"), key), F.lit(1 << 40)) < F.lit(int(share * (1 << 40)))
+    return F.lit(True) if share >= 1.0 else picked(key) < F.lit(int(share * PICK))

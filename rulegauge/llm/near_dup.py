@@ -19,15 +19,28 @@ fingerprints in a cell by construction.  No cell is cut short, none is bigger
 than 4096 values, and each cell returns a spanning forest of its links rather
 than its pairs, so output stays linear in its members.
 
+``keep_one`` can look further than the radius (``Wide``): pairs at up to
+``Wide.radius`` bits that agree on all bits of one of ``Wide.tables`` sampled
+masks are candidates, and those whose texts share ``Wide.similarity`` of their
+word shingles, counted exactly, link as well.  More bits go into a mask as the
+table grows, so that a cell has a few hundred unrelated members at any size, and
+the radius is no wider than unrelated pairs stay rare in; so more of the pairs
+far apart are missed on larger tables.  A cell of more than ``MEMBERS``
+fingerprints is dealt to several by a hash that differs from table to table.
+
 Defined cases: null text counts as empty; a text without words has fingerprint
 zero and links like any other; a null id never names a component unless all
 ids of it are null; ids that are null or shared by several texts do not tie
-components together, and ``keep_one`` keeps a row of each; repeated rows give repeated result rows; extra columns of
-the input are ignored; an empty table gives an empty result.
+components together, and ``keep_one`` keeps a row of each; repeated rows give
+repeated result rows; texts of any length are fingerprinted whole; of rows with
+the least id (ties) the one with the least hash of its content is kept; extra
+columns are ignored by ``near_duplicates`` and kept by ``keep_one``, whatever
+their names; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
+from dataclasses import dataclass
 from itertools import combinations
 from math import comb
 
@@ -38,7 +51,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, MapType, StructType
 
-from .base import shared_dir, stash, unstash
+from .base import let, shared_dir, stash, unstash, words
 
 SHINGLE = 3
 RADIUS = 3
@@ -50,6 +63,8 @@ MEMBERS = 4096
 BROADCAST = 2_000_000
 FULL = (1 << 64) - 1
 _CHUNK = 1 << 15
+#: Largest cell whose fingerprints are compared in one matrix.
+_SQUARE = 512
 
 
 def fingerprint(text: bytes | None, size: int = SHINGLE) -> int:
@@ -140,12 +155,86 @@ def forest(members: np.ndarray, refs: np.ndarray, radius: int = RADIUS) -> list[
     return edges
 
 
+def wide_forest(members: np.ndarray, radius: int) -> list[tuple[int, int]]:
+    """The same at a radius at which pivots discard next to nothing: fingerprints are compared themselves."""
+    if len(members) <= _SQUARE:
+        near = np.bitwise_count(members[:, None] ^ members[None, :]) <= radius
+        starts = np.flatnonzero(near.sum(1) > 1)
+        row = near.__getitem__
+    else:
+        starts = np.arange(len(members))
+        row = lambda c: np.bitwise_count(members ^ members[c]) <= radius
+    edges, left = [], np.ones(len(members), bool)
+    for start in starts.tolist():
+        if not left[start]:
+            continue
+        left[start] = False
+        todo = [start]
+        while todo:
+            c = todo.pop()
+            found = np.flatnonzero(row(c) & left)
+            left[found] = False
+            edges += [(int(members[c]), int(members[u])) for u in found]
+            todo += found.tolist()
+    return edges
+
+
 def _blocks_for(n: int, radius: int) -> int:
     """Fewest blocks whose agreeing bits outnumber the bits of ``n`` by a margin."""
     need = max(n, 2).bit_length() + 12
     return next((b for b in range(radius + 2, 17) if 64 * (b - radius) // b >= need), 16)
 
 
+@dataclass(frozen=True)
+class Wide:
+    """How far ``keep_one`` looks for texts that share most of their shingles of ``words`` words."""
+
+    radius: int = 11
+    tables: int = 32
+    similarity: float = 0.8
+    words: int = 5
+
+    def masks(self, n: int) -> list[int]:
+        """Sampled masks for ``n`` fingerprints: about 256 unrelated ones share a cell."""
+        bits = min(48, max(8, n.bit_length() - 8))
+        order = [sorted(range(64), key=lambda i: xxhash.xxh64_intdigest(f"table {k} bit {i}", seed=9)) for k in range(self.tables)]
+        return [sum(1 << i for i in o[:bits]) for o in order]
+
+    def radius_for(self, n: int) -> int:
+        """The radius, or less where a fingerprint would have unrelated ones within it."""
+        near = 0
+        for r in range(self.radius + 1):
+            near += comb(64, r)
+            if near * n > 1 << 64:
+                return max(r - 1, 0)
+        return self.radius
+
+
+def candidates(distinct: DataFrame, wide: Wide, members: int = MEMBERS) -> DataFrame:
+    """a, b: a spanning forest of the pairs within the radius in each sampled cell."""
+    n = distinct.count()
+    radius, masks = wide.radius_for(n), wide.masks(n)
+    cells = distinct.select("fp", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.col("fp").bitwiseAND(F.lit(_signed(m))).alias("cell")) for k, m in enumerate(masks)])).alias("c")).select("fp", "c.k", "c.cell")
+    sizes = cells.groupBy("k", "cell").agg(F.count("*").alias("n")).filter("n > 1")
+    deal = F.pmod(F.xxhash64("fp", "k"), F.ceil(F.col("n") / members)).alias("deal")
+    return _forests(cells.join(sizes, ["k", "cell"]).groupBy("k", "cell", deal).agg(F.collect_list("fp").alias("fps")).filter(F.size("fps") > 1).select("fps"), lambda x: wide_forest(x, radius))
+
+
+def shingles(text: Column, size: int) -> Column:
+    """Distinct hashes of a text's word shingles, A-Z lower-cased; a shorter text is one shingle."""
+    low = F.translate(F.coalesce(text.cast("string"), F.lit("")), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+    runs = lambda w: F.transform(F.sequence(F.lit(0), F.size(w) - size), lambda i: F.xxhash64(*[F.get(w, i + k) for k in range(size)]))
+    return let(words(low), lambda w: F.array_distinct(F.when(F.size(w) < size, F.array(F.xxhash64(F.array_join(w, " ")))).otherwise(runs(w))))
+
+
+def similar(edges: DataFrame, texts: DataFrame, wide: Wide) -> DataFrame:
+    """Rows of ``edges`` whose texts (fp, text; one a fingerprint) share enough shingles."""
+    held = texts.select("fp", shingles(F.col("text"), wide.words).alias("s"))
+    both = edges.join(held.select(F.col("fp").alias("a"), F.col("s").alias("sa")), "a").join(held.select(F.col("fp").alias("b"), F.col("s").alias("sb")), "b")
+    shared = F.size(F.array_intersect("sa", "sb"))
+    return both.filter(shared >= wide.similarity * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
+
+
 def links(distinct: DataFrame, radius: int = RADIUS, members: int = MEMBERS, blocks: int | None = None) -> DataFrame:
     """a, b: edges whose components are those of all links among ``distinct.fp``."""
     refs = pivots()
@@ -169,18 +258,24 @@ def links(distinct: DataFrame, radius: int = RADIUS, members: int = MEMBERS, blo
         .select("fps")
     )
 
+    return _forests(small.unionByName(big), lambda x: forest(x, refs, radius))
+
+
+def _forests(cells: DataFrame, search) -> DataFrame:
+    """a, b: the edges of the cells' forests, each once."""
+
     def run(batches):
         for b in batches:
             flat = b.column(0).flatten().to_numpy(zero_copy_only=False).view(np.uint64)
             at = 0
             out: list[tuple[int, int]] = []
             for n in b.column(0).value_lengths().to_pylist():
-                out += forest(flat[at : at + n], refs, radius)
+                out += search(flat[at : at + n])
                 at += n
             pairs = np.array(out, np.uint64).reshape(-1, 2).view(np.int64)
             yield pa.record_batch([pa.array(pairs.min(1)), pa.array(pairs.max(1))], ["a", "b"])
 
-    return small.unionByName(big).mapInArrow(run, "a long, b long").groupBy("a", "b").agg(F.lit(1).alias("one")).select("a", "b")
+    return cells.mapInArrow(run, "a long, b long").groupBy("a", "b").agg(F.lit(1).alias("one")).select("a", "b")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -211,44 +306,60 @@ def components(edges: DataFrame) -> DataFrame:
         before = mark
 
 
-def rooted(distinct: DataFrame, radius: int = RADIUS, members: int = MEMBERS) -> DataFrame:
+def rooted(distinct: DataFrame, edges: DataFrame) -> DataFrame:
     """``distinct`` with root, the least fingerprint of the component; never null."""
-    roots = components(links(distinct, radius, members))
-    return distinct.join(roots, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    return distinct.join(components(edges), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
 
 
 def near_duplicates(docs: DataFrame, size: int = SHINGLE, radius: int = RADIUS, members: int = MEMBERS) -> DataFrame:
     """doc_id, fp, component_id (the least doc_id of the component), one row per input row."""
     rows = stash(fingerprints(docs, size))
     distinct = stash(rows.groupBy("fp").agg(F.min("doc_id").alias("least")))
-    found = rooted(distinct, radius, members)
+    found = rooted(distinct, links(distinct, radius, members))
     least = found.groupBy("root").agg(F.min("least").alias("component_id"))
     named = found.join(least, "root").select("fp", "component_id")
     return rows.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, size: int = SHINGLE, radius: int = RADIUS, members: int = MEMBERS) -> DataFrame:
+def _of_rows(docs: DataFrame, rows: DataFrame) -> tuple[DataFrame, Column]:
+    """``rows`` (doc_id, row_key, more) under names of their own, and the condition that a row of ``docs`` is meant."""
+    own = rows.withColumnRenamed("doc_id", "__id").withColumnRenamed("row_key", "__key")
+    return own, docs["doc_id"].eqNullSafe(F.col("__id")) & (row_key(docs) == F.col("__key"))
+
+
+def keep_one(docs: DataFrame, size: int = SHINGLE, radius: int = RADIUS, members: int = MEMBERS, wide: Wide | None = None) -> DataFrame:
     """``docs`` with one row of each component, all columns kept.
 
     The row with the least id stays, a null id last, and of rows that share it
     the one with the least ``row_key``.  A row is known by its id and that key,
-    as an id may be null or occur in several components.
+    as an id may be null or occur in several components.  ``wide`` adds links
+    between texts that share most of their shingles.
     """
     names = docs.columns
     rows = stash(fingerprints(docs, size, row_key(docs)))
     same_rows = rows.groupBy("fp", "doc_id", "row_key").agg(F.count("*").alias("copies"))
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_key", "copies")
     distinct = stash(same_rows.groupBy("fp").agg(F.min(order).alias("best")))
-    kept = stash(rooted(distinct, radius, members).groupBy("root").agg(F.min("best").alias("best")).select("best.*"))
-    once, more = (kept.filter(x).select(F.col("doc_id").alias("__id"), F.col("row_key").alias("__key")) for x in ("copies = 1", "copies > 1"))
+    edges, far = links(distinct, radius, members), None
+    if wide:
+        far = stash(candidates(distinct, wide, members).join(edges, ["a", "b"], "left_anti"))
+        ends = far.select(F.explode(F.array("a", "b")).alias("fp")).distinct()
+        meant, same = _of_rows(docs, distinct.join(ends, "fp").select("fp", "best.doc_id", "best.row_key"))
+        few = ends.count() <= BROADCAST
+        texts = stash(docs.join(F.broadcast(meant) if few else meant, same).select("fp", F.col("text").cast("string").alias("text")).dropDuplicates(["fp"]))
+        edges = edges.union(similar(far, texts, wide))
+    kept = stash(rooted(distinct, edges).groupBy("root").agg(F.min("best").alias("best")).select("best.*"))
+    unstash(rows, distinct, *([far, texts] if wide else []))
+    one, same = _of_rows(docs, kept.filter("copies = 1").select("doc_id", "row_key"))
     if kept.count() <= BROADCAST:
-        once = F.broadcast(once)
-    same = docs["doc_id"].eqNullSafe(F.col("__id")) & (row_key(docs) == F.col("__key"))
-    out = docs.join(once, same, "left_semi")
-    if more.isEmpty():
+        one = F.broadcast(one)
+    out = docs.join(one, same, "left_semi")
+    several = kept.filter("copies > 1").select("doc_id", "row_key")
+    if several.isEmpty():
         return out.select(*names)
     # a row that occurs several times stays once
-    again = docs.join(more, same, "left_semi").withColumn("__key", row_key(docs))
+    several, same = _of_rows(docs, several)
+    again = docs.join(several, same, "left_semi").withColumn("__key", row_key(docs))
     return out.select(*names).union(again.dropDuplicates(["doc_id", "__key"]).select(*names))
 
 
