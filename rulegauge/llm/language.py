@@ -16,8 +16,9 @@ the least id hashes outside the held-out fold; prediction reads the text alone.
 
 Defined cases: a null text or one without a letter is ``und`` with score 0;
 rows with null lang or id are not trained on; equal scores go to the language
-that sorts first; without any training row every text is ``und``; repeated
-rows repeat; extra columns are ignored.
+that sorts first (ties); without any training row every text is ``und``; texts of
+any length are scored whole; repeated rows repeat; an empty table gives an empty
+result; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -27,10 +28,10 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .base import fold, fraction_below, table
+from .base import PICK, fold, picked, table
 from .hashed_words import Numbering, letter_words
 
 PER_LANGUAGE = 600
@@ -190,19 +191,13 @@ def fit(docs: DataFrame, per_language: int = PER_LANGUAGE, path: str | None = No
     """Models of all languages among ``docs``, whose rows are all for training."""
     known = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull())
     sizes = {r["lang"]: r["count"] for r in known.groupBy("lang").count().collect()}
-    some = F.lit(False)
-    for lang, n in sizes.items():
-        some = some | ((F.col("lang") == lang) & fraction_below(F.col("doc_id"), per_language / n))
     counts: dict[str, dict[str, int]] = {lang: {} for lang in sizes}
-    counted = word_counts(known.filter(some))
-    for lang in sizes:
-        for r in counted.filter(F.col("lang") == lang).orderBy(F.desc("n"), "word").limit(WORDS).collect() if len(sizes) > 8 else []:
-            counts[lang][r["word"]] = r["n"]
-    if len(sizes) <= 8:
-        from pyspark.sql import Window
-
+    if sizes:
+        share = F.create_map(*[x for lang, n in sizes.items() for x in (F.lit(lang), F.lit(int(min(1.0, per_language / n) * PICK)))])
+        some = known.filter(picked(F.col("doc_id")) < F.element_at(share, F.col("lang")))
         rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))
-        for r in counted.withColumn("__k", rank).filter(F.col("__k") <= WORDS).toLocalIterator():
+        # at most WORDS rows a language: the size of the models
+        for r in word_counts(some).withColumn("__k", rank).filter(F.col("__k") <= WORDS).toLocalIterator():
             counts[r["lang"]][r["word"]] = r["n"]
     return train({k: v for k, v in counts.items() if v}, vocabulary(path))
 

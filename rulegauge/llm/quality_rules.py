@@ -14,7 +14,11 @@ their ids; only their statistics, a dozen numbers a row, reach the driver.
 Defined cases: null and empty texts have zero counts and fail the base rules;
 a label that is null, or whose document is missing, is not used; repeated
 labelled rows count as often as they occur; without both kinds of labels the
-list is empty and keeps everything that passes the base rules.
+list is empty and keeps everything that passes the base rules; texts of any
+length are counted whole; of equally good conditions (ties) the first in the
+order of features and thresholds is taken; an empty table gives an empty result;
+extra columns are kept by ``keep_good`` and replaced by ``decide`` where they
+have the name of a statistic or of the verdict.
 """
 
 from __future__ import annotations

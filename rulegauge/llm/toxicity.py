@@ -17,8 +17,10 @@ with the least id hashes; the class prior is the toxic share among labelled
 rows of the training fold unless it is given.
 
 Defined cases: a null or empty text is scored from the bias alone; labels with
-null toxic or id are not used; without a positive every score is 0; repeated
-rows repeat; extra columns are ignored.
+null toxic or id are not used; without a positive every score is 0; texts of any
+length are scored whole; equal z-scores (ties) go to the piece of lesser number;
+repeated rows repeat; an empty table gives an empty result; extra columns are
+ignored, whatever their names.
 """
 
 from __future__ import annotations
