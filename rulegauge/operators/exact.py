@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 
 from ..functions import tableau as T
 from ..model import Rule
+from ..plans.store import keep
+from . import sampling
 
 RESULT = ("rule_id", "method", "n", "scope_rows", "support", "keepers", "confidence", "kept_share", "sampled", "groups", "space_bytes", "flags")
 
@@ -68,6 +70,24 @@ def group_stats_sorted(df: DataFrame, rule: Rule) -> DataFrame:
     return out.withColumn("conf_x", F.col("kept") / F.col("n_x"))
 
 
+def join_groups(rows: DataFrame, groups: DataFrame, keep_all: bool = False) -> DataFrame:
+    """``rows`` (x, more) with the columns of ``groups`` (x, n_x, more; one row a group).
+
+    Groups of more than a millionth of all rows, of which there can be no more
+    than a million, are broadcast; their rows are never shuffled, and no other
+    group is large enough to fill a task.  ``keep_all`` keeps rows without a group.
+    """
+    groups = keep(groups)
+    n = groups.agg(F.coalesce(F.sum("n_x"), F.lit(0))).first()[0]
+    hot = F.col("n_x") * sampling.BROADCAST_KEYS > n
+    more = [c for c in groups.columns if c != "x"]
+    first = rows.alias("r").join(F.broadcast(groups.filter(hot)).alias("g"), F.col("r.x").eqNullSafe(F.col("g.x")), "left").select("r.*", *[F.col(f"g.{c}").alias(f"hot_{c}") for c in more])
+    found = first.filter("hot_n_x is not null").select(*rows.columns, *[F.col(f"hot_{c}").alias(c) for c in more])
+    rest = first.filter("hot_n_x is null").select(*rows.columns).alias("r")
+    slow = rest.join(groups.filter(~hot).alias("g"), F.col("r.x").eqNullSafe(F.col("g.x")), "left" if keep_all else "inner").select("r.*", *[F.col(f"g.{c}").alias(c) for c in more])
+    return found.unionByName(slow)
+
+
 def group_stats_mode(df: DataFrame, rule: Rule) -> DataFrame:
     """The same with the built-in mode, for rules without assertions."""
     if not rule.assertion_free:
@@ -75,8 +95,7 @@ def group_stats_mode(df: DataFrame, rule: Rule) -> DataFrame:
     rows = pairs(in_scope(df, rule), rule)
     # mode skips nulls, a struct is never null
     top = rows.groupBy("x").agg(F.mode("y").alias("top"), F.count("*").alias("n_x"))
-    hit = rows.alias("r").join(top.alias("t"), F.col("r.x").eqNullSafe(F.col("t.x")))
-    out = hit.groupBy("t.x", "n_x").agg(F.count_if(F.col("r.y").eqNullSafe(F.col("t.top"))).alias("kept"))
+    out = join_groups(rows, top).groupBy("x", "n_x").agg(F.count_if(F.col("y").eqNullSafe(F.col("top"))).alias("kept"))
     return out.select("x", "n_x", "kept", (F.col("kept") / F.col("n_x")).alias("conf_x"))
 
 
@@ -132,12 +151,11 @@ def rule_holds(df: DataFrame, rule: Rule) -> DataFrame:
 def verdicts(df: DataFrame, rule: Rule) -> DataFrame:
     """Rows of ``df`` in scope with ``kept``; of equally frequent winners the least y stays.
 
-    Winners are found per group by aggregation and joined back, so no group is
-    gathered in one task.
+    Winners are found per group by aggregation and joined back, those of hot
+    groups by a broadcast, so no group is gathered in one task.
     """
     counted = tuple_counts(df, rule).filter("ok")
-    best = counted.groupBy("x").agg(F.min(F.struct((-F.col("n")).alias("m"), F.col("y").alias("y")))["y"].alias("winner"))
+    best = counted.groupBy("x").agg(F.sum("n").alias("n_x"), F.min(F.struct((-F.col("n")).alias("m"), F.col("y").alias("y")))["y"].alias("winner"))
     rows = pairs(in_scope(df, rule), rule, F.struct(*[F.col(c) for c in df.columns]).alias("row"))
-    out = rows.alias("r").join(best.alias("b"), F.col("r.x").eqNullSafe(F.col("b.x")), "left")
-    kept = F.col("b.winner").isNotNull() & F.col("r.y").eqNullSafe(F.col("b.winner"))
-    return out.select("r.row.*", kept.alias("kept"))
+    kept = F.col("winner").isNotNull() & F.col("y").eqNullSafe(F.col("winner"))
+    return join_groups(rows, best, keep_all=True).select("row.*", kept.alias("kept"))

@@ -177,9 +177,14 @@ def _(spark, sf):
     return both.select("n_seen", (F.col("top") <= F.col("exact")).alias("never_over"), (F.col("exact") - F.col("top") <= F.col("n_seen") / 20).alias("off_by_less"))
 
 
-@add("group_compare")
+@add("group_compare", f"""
+with n as (select count(*) as n from ({WEB}) where obj = 1 and day = 3)
+select 'exact' as how, n as n_seen, true as within from n union all select 'reservoir', least(20, n), true from n union all select 'heavy', n, true from n""")
 def _(spark, sf):
-    return inner.compare_inner(web(spark, sf), WEB_TYPE, {"obj": 1, "day": 3}, 20)
+    """Counters are off by less than 1 / 20; a reservoir of 20 rows by no more than its own spread allows."""
+    both = inner.compare_inner(web(spark, sf), WEB_TYPE, {"obj": 1, "day": 3}, 20)
+    most = F.when(F.col("how") == "exact", 0.0).when(F.col("how") == "heavy", 1 / 20).otherwise(0.45)
+    return both.select("how", F.col("n_seen").cast("bigint").alias("n_seen"), (F.col("error") <= most).alias("within"))
 
 
 # --- two scans ----------------------------------------------------------------
@@ -346,6 +351,19 @@ def _(spark, sf):
     return suffix.suffix(retail(spark, sf), retail_rule("third"), LINE_ID, ["l_shipdate"], inner="heavy")
 
 
+@add("suffix_heavy_orders", INDICATOR + f" select count(*) as sampled, round(sum(score) / count(*), 6) as confidence from (select * from scored order by {H(7, 'o_orderkey')}, o_orderkey limit 1000)")
+def _(spark, sf):
+    """More counters than consequents: they count exactly."""
+    return _suffix_est(suffix.suffix(read(spark, sf, "orders"), ORDERS_RULE, ["o_orderkey"], ["o_orderkey"], 1000, 50, inner="heavy", kind="portable"))
+
+
+@add("suffix_one_pass_whole", INDICATOR + " select count(*) as scope_rows, sum(score)::bigint as keepers, round(sum(score) / count(*), 6) as confidence from scored")
+def _(spark, sf):
+    """Samples and reservoirs that hold everything: the one pass then gives the exact confidence."""
+    out = suffix.suffix_one_pass(read(spark, sf, "orders"), ORDERS_RULE, ["o_orderkey"], t=10_000_000, z=10_000)
+    return brief(out).select("scope_rows", "keepers", "confidence")
+
+
 @add("suffix_one_pass")
 def _(spark, sf):
     return suffix.suffix_one_pass(read(spark, sf, "orders"), ORDERS_RULE, ["o_orderkey"])
@@ -568,9 +586,9 @@ def _(spark, sf):
     return baselines.builtin_tablesample(read(spark, sf, "orders"), ORDERS_RULE, 20)
 
 
-@add("base_builtin_frequent_items")
+@add("base_builtin_frequent_items", "select string_agg(distinct event_type, ',' order by event_type) as items from events")
 def _(spark, sf):
-    return baselines.builtin_frequent_items(read(spark, sf, "events"), ["event_type"])
+    return baselines.builtin_frequent_items(read(spark, sf, "events"), ["event_type"]).select(F.array_join(F.array_sort("event_type_freqItems"), ",").alias("items"))
 
 
 # --- over time, per pattern, discovery ---------------------------------------------

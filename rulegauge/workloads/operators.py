@@ -214,21 +214,21 @@ def _(spark, sf):
     return seen.filter("event_id % 10 = 0").select("event_id", "prev_ts")
 
 
-def _violating(o: DataFrame) -> DataFrame:
+@add("op_violating_pairs", "select a.o_orderkey as a, b.o_orderkey as b from orders a join orders b on a.o_custkey = b.o_custkey and a.o_orderpriority <> b.o_orderpriority and a.o_orderkey < b.o_orderkey")
+def _(spark, sf):
+    """Every pair, as a violation is defined; a large group has as many as the square of its rows (the witnesses below do not)."""
+    o = read(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderpriority")
     a, b = o.alias("a"), o.alias("b")
     on = (F.col("a.o_custkey") == F.col("b.o_custkey")) & (F.col("a.o_orderpriority") != F.col("b.o_orderpriority")) & (F.col("a.o_orderkey") < F.col("b.o_orderkey"))
     return a.join(b, on).select(F.col("a.o_orderkey").alias("a"), F.col("b.o_orderkey").alias("b"))
 
 
-@add("op_violating_pairs_all")
-def _(spark, sf):
-    return _violating(read(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderpriority"))
-
-
-@add("op_violating_pairs", "select a.o_orderkey as a, b.o_orderkey as b from orders a join orders b on a.o_custkey = b.o_custkey and a.o_orderpriority <> b.o_orderpriority and a.o_orderkey < b.o_orderkey where a.o_custkey < 20")
+@add("op_violating_witnesses", "with f as (select o_custkey, min(o_orderkey) as a, arg_min(o_orderpriority, o_orderkey) as p from orders group by 1) select a, o_orderkey as b from orders join f using (o_custkey) where o_orderpriority <> p")
 def _(spark, sf):
-    # the customers of its SQL; op_violating_pairs_all has those of all
-    return _violating(read(spark, sf, "orders").filter("o_custkey < 20").select("o_orderkey", "o_custkey", "o_orderpriority"))
+    """A group's first row with each row that disagrees with it: every violating group shows, in as many pairs as it has rows."""
+    o = read(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderpriority")
+    first = o.groupBy("o_custkey").agg(F.min("o_orderkey").alias("a"), F.min_by("o_orderpriority", "o_orderkey").alias("p"))
+    return o.join(first, "o_custkey").filter(F.col("o_orderpriority") != F.col("p")).select("a", F.col("o_orderkey").alias("b"))
 
 
 @add("op_lateral_top", "select r_regionkey, n_nationkey from (select r_regionkey, n_nationkey, row_number() over (partition by r_regionkey order by n_nationkey) as k from region join nation on n_regionkey = r_regionkey) where k <= 2")
@@ -246,11 +246,12 @@ def _(spark, sf):
     return read(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("suppliers"))
 
 
-@add("op_approx_distinct")
+@add("op_approx_distinct", "select count(distinct l_partkey) as truth, true as close from lineitem")
 def _(spark, sf):
     line = read(spark, sf, "lineitem")
     out = line.agg(F.approx_count_distinct("l_partkey").alias("approx"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("hll"), F.count_distinct("l_partkey").alias("truth"))
-    return out.withColumn("close", (F.abs(F.col("approx") - F.col("truth")) < 0.15 * F.col("truth")) & (F.abs(F.col("hll") - F.col("truth")) < 0.1 * F.col("truth")))
+    close = (F.abs(F.col("approx") - F.col("truth")) < 0.15 * F.col("truth")) & (F.abs(F.col("hll") - F.col("truth")) < 0.1 * F.col("truth"))
+    return out.select("truth", close.alias("close"))
 
 
 @add("op_max_by_winner", "with t as (select o_custkey, o_orderpriority, count(*) as n from orders group by all) select o_custkey, max(n) as n, arg_max(o_orderpriority, (n, o_orderpriority)) as winner from t group by 1")
@@ -284,29 +285,24 @@ def _collected(o: DataFrame) -> DataFrame:
     return o.groupBy("o_custkey").agg(F.array_join(F.transform(F.array_sort(F.collect_list("o_orderkey")), lambda x: x.cast("string")), ",").alias("orders"))
 
 
-@add("op_collect_sorted_all")
+@add("op_collect_sorted", "select o_custkey, string_agg(o_orderkey::varchar, ',' order by o_orderkey) as orders from orders group by 1")
 def _(spark, sf):
     return _collected(read(spark, sf, "orders"))
 
 
-@add("op_collect_sorted", "select o_custkey, string_agg(o_orderkey::varchar, ',' order by o_orderkey) as orders from orders where o_custkey < 100 group by 1")
-def _(spark, sf):
-    # the customers of its SQL; op_collect_sorted_all has all
-    return _collected(read(spark, sf, "orders").filter("o_custkey < 100"))
-
-
-@add("op_count_min_binary")
+@add("op_count_min_binary", "select count(*) as total, count(*) as row_sum, true as never_under from events")
 def _(spark, sf):
     e = read(spark, sf, "events")
     row = countmin.binary(e, "user_id", 0.01, 0.95).first()
     total, depth, width, _, cells = countmin.read_binary(bytes(row["sketch"]))
-    return spark.createDataFrame([(total, depth, width, int(cells[0].sum()))], "total long, depth int, width int, row_sum long")
+    most = e.groupBy("user_id").count().agg(F.max("count")).first()[0]
+    return spark.createDataFrame([(total, int(cells[0].sum()), bool((cells.max(1) >= most).all()))], "total long, row_sum long, never_under boolean")
 
 
-@add("op_frequent_items")
+@add("op_frequent_items", "select event_type as item, count(*) as count from events group by 1")
 def _(spark, sf):
     read(spark, sf, "events").createOrReplaceTempView("rg_events")
-    return spark.sql("select inline(approx_top_k_estimate(approx_top_k_combine(s), 5)) from (select approx_top_k_accumulate(cast(user_id as string)) as s from rg_events group by event_type)")
+    return spark.sql("select inline(approx_top_k_estimate(approx_top_k_combine(s), 5)) from (select approx_top_k_accumulate(event_type) as s from rg_events group by user_id)")
 
 
 @add("op_moments", "select event_type, count(*) as n, round(avg(value), 6) as mean, round(stddev_samp(value), 6) as sd, round(var_samp(value), 4) as var, round(corr(value, user_id), 6) as r from events group by 1")
@@ -391,16 +387,16 @@ def _(spark, sf):
     return countmin.merge(one("events", 0), one("orders", 1).select("cnt", "depth"), one("labels", 0))
 
 
-@add("op_intersect", "select user_id from events where day(ts) = 3 intersect select user_id from events where day(ts) = 4")
+@add("op_intersect", "select user_id from events where day(ts) <= 15 intersect select user_id from events where day(ts) > 15")
 def _(spark, sf):
     e = read(spark, sf, "events")
-    return e.filter(F.day("ts") == 3).select("user_id").intersect(e.filter(F.day("ts") == 4).select("user_id"))
+    return e.filter(F.day("ts") <= 15).select("user_id").intersect(e.filter(F.day("ts") > 15).select("user_id"))
 
 
-@add("op_except", "select user_id, event_type from events where day(ts) = 3 except all select user_id, event_type from events where day(ts) = 4")
+@add("op_except", "select user_id, event_type from events where day(ts) <= 15 except all select user_id, event_type from events where day(ts) > 15")
 def _(spark, sf):
     e = read(spark, sf, "events")
-    return e.filter(F.day("ts") == 3).select("user_id", "event_type").exceptAll(e.filter(F.day("ts") == 4).select("user_id", "event_type"))
+    return e.filter(F.day("ts") <= 15).select("user_id", "event_type").exceptAll(e.filter(F.day("ts") > 15).select("user_id", "event_type"))
 
 
 @add("op_distinct", "select source, count(*) as texts from (select distinct source, text from documents) group by 1")
@@ -408,10 +404,11 @@ def _(spark, sf):
     return read(spark, sf, "documents").dropDuplicates(["source", "text"]).groupBy("source").agg(F.count("*").alias("texts"))
 
 
-@add("op_random_split")
+@add("op_random_split", "select count(*) as n, true as about_a_fifth from lineitem")
 def _(spark, sf):
     a, b = read(spark, sf, "lineitem").randomSplit([0.8, 0.2], seed=3)
-    return a.agg(F.count("*").alias("n")).union(b.agg(F.count("*").alias("n")))
+    parts = a.select(F.lit(0).alias("part")).union(b.select(F.lit(1).alias("part"))).agg(F.count("*").alias("n"), F.avg("part").alias("share"))
+    return parts.select("n", F.col("share").between(0.17, 0.23).alias("about_a_fifth"))
 
 
 # --- functions ------------------------------------------------------------------------
@@ -543,6 +540,30 @@ def _(spark, sf):
     return spark.sql("from rg_pipe |> where o_totalprice > 1000 |> aggregate count(*) as n group by o_orderpriority")
 
 
+@add("op_upsert", """
+select o_custkey, case when o_custkey % 3 = 0 then 0 else n end as n from (select o_custkey, count(*) as n from orders group by 1) union all select -1, 1""")
+def _(spark, sf):
+    """Group counts by key, of which a third is replaced and one key is new; committed twice, counted once."""
+    path = shared_dir(spark)
+    counts = read(spark, sf, "orders").groupBy("o_custkey").agg(F.count("*").alias("n"))
+    tables.upsert(counts, path, ["o_custkey"], "first")
+    change = counts.filter("o_custkey % 3 = 0").withColumn("n", F.lit(0).cast("bigint")).union(spark.createDataFrame([(-1, 1)], "o_custkey long, n long"))
+    for _ in range(2):
+        tables.upsert(change, path, ["o_custkey"], "second")
+    return tables.latest(spark, path)
+
+
+@add("op_udaf", "with t as (select o_custkey, o_orderpriority, count(*) as n from orders group by all) select o_custkey, round(max(n) / sum(n), 6) as conf_x from t group by o_custkey")
+def _(spark, sf):
+    """Group confidence as an aggregate function of our own; a group is gathered in one call, so it suits groups that fit a task."""
+
+    @F.pandas_udf("double")
+    def top_share(y: pd.Series) -> float:
+        return float(y.value_counts(normalize=True, dropna=False).iloc[0])
+
+    return read(spark, sf, "orders").groupBy("o_custkey").agg(F.round(top_share("o_orderpriority"), 6).alias("conf_x"))
+
+
 @add("op_plan_checks", "select 4 as scans, true as pushed")
 def _(spark, sf):
     from ..plans import inspect

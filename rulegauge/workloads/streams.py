@@ -98,18 +98,19 @@ def _(spark, sf):
     return state.level_summary(spark, out, BY_USER, 0.2, **_SINK).cells.filter("level = -1 and sketch = 'x'").select("sketch", "depth", "bucket", "cnt")
 
 
-@add("stream_suffix_state")
+@add("stream_suffix_state", "with t as (select user_id, event_type, count(*) as n from events group by all), g as (select sum(n) as n_x, max(n) as kept from t group by user_id) select sum(n_x)::bigint as scope_rows, round(sum(kept) / sum(n_x), 6) as confidence from g")
 def _(spark, sf):
     key = "spark.sql.streaming.stateStore.providerClass"
     before = spark.conf.get(key, None)
     spark.conf.set(key, state.ROCKSDB)
     try:
         rows: list = []
-        df = state.suffix_state(_events(spark, sf), BY_USER, "ts")
+        # samples and reservoirs that hold everything give the exact confidence, whatever the order of arrival
+        df = state.suffix_state(_events(spark, sf), BY_USER, "ts", t=10_000_000, z=10_000)
         out, mark = shared_dir(spark), shared_dir(spark)
         q = df.writeStream.outputMode("update").foreachBatch(lambda b, i: b.write.mode("overwrite").parquet(f"{out}/batch={i}")).option("checkpointLocation", mark).trigger(availableNow=True).start()
         q.awaitTermination()
         del rows
     finally:
         spark.conf.set(key, before) if before else spark.conf.unset(key)
-    return state.last_of_shards(spark.read.schema("shard long, n long, t long, s long").parquet(out))
+    return state.last_of_shards(spark.read.schema("shard long, n long, t long, s long").parquet(out)).withColumn("confidence", F.round("confidence", 6))

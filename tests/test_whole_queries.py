@@ -18,12 +18,12 @@ def by_customer(spark, sf):
 
 def test_violating_pairs_of_all_customers(spark, sf):
     want = sorted((a, b) for rows in by_customer(spark, sf).values() for a, p in rows for b, q in rows if a < b and p != q)
-    assert want and sorted(map(tuple, library.QUERIES["op_violating_pairs_all"](spark, sf).collect())) == want
+    assert want and sorted(map(tuple, library.QUERIES["op_violating_pairs"](spark, sf).collect())) == want
 
 
 def test_orders_of_all_customers(spark, sf):
     want = {c: ",".join(str(k) for k in sorted(k for k, _ in rows)) for c, rows in by_customer(spark, sf).items()}
-    assert max(want) >= 100 and dict(map(tuple, library.QUERIES["op_collect_sorted_all"](spark, sf).collect())) == want
+    assert max(want) >= 100 and dict(map(tuple, library.QUERIES["op_collect_sorted"](spark, sf).collect())) == want
 
 
 def test_backfill_covers_every_year(spark, sf):
