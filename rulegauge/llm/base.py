@@ -43,8 +43,8 @@ def stash(df: DataFrame, path: str | None = None) -> DataFrame:
 
 def unstash(*frames: DataFrame | str) -> None:
     """Deletes stashes, given as frames read from them or as paths, that no later step reads."""
-    spark = SparkSession.getActiveSession()
     for x in frames:
+        spark = x.sparkSession if isinstance(x, DataFrame) else SparkSession.builder.getOrCreate()
         for path in {x} if isinstance(x, str) else {f.rsplit("/", 1)[0] for f in x.inputFiles()}:
             drop(spark, path)
 

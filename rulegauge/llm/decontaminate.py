@@ -27,7 +27,10 @@ repeated rows (same id and text) give one result; a null id is kept as null;
 an item is a pair of item_id and text, so items with a null or reused item_id are
 searched one by one and reported under it (the SQL below takes all texts of one
 item_id for one item, which is the same while ids are unique);
-a text shorter than an item's need never matches; extra columns are ignored.
+a text shorter than an item's need never matches; texts of any length are
+searched whole; an item that holds exactly its needed shingles matches (ties);
+an empty table of documents or items gives no leak; extra columns are ignored by
+``leaks`` and kept by ``keep_clean``, whatever their names.
 """
 
 from __future__ import annotations

@@ -318,7 +318,9 @@ def near_duplicates(docs: DataFrame, size: int = SHINGLE, radius: int = RADIUS,
     found = rooted(distinct, links(distinct, radius, members))
     least = found.groupBy("root").agg(F.min("least").alias("component_id"))
     named = found.join(least, "root").select("fp", "component_id")
-    return rows.join(named, "fp").select("doc_id", "fp", "component_id")
+    out = stash(rows.join(named, "fp").select("doc_id", "fp", "component_id"))
+    unstash(rows, distinct)
+    return out
 
 
 def _of_rows(docs: DataFrame, rows: DataFrame) -> tuple[DataFrame, Column]:

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import fold, fraction_below, stash, table
+from .base import fold, fraction_below, stash, table, unstash
 from .hashed_words import Numbering, hashed, letter_words
 
 DIMS = 1 << 20
@@ -179,6 +179,7 @@ def fit(docs: DataFrame, labels: DataFrame, prior: float | None = None, positive
     rows: dict[bool, list] = {True: [], False: []}
     for r in sample.mapInArrow(run, "positive boolean, x binary").toLocalIterator():
         rows[r["positive"]].append(np.frombuffer(bytes(r["x"]), np.float32))
+    unstash(sample)
     weights, bias = train(np.vstack(rows[True]), np.vstack(rows[False]), prior)
     return PieceModel(chosen, weights, bias)
 

@@ -325,7 +325,7 @@ def brute_fingerprint(text):
     return sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
 
 
-def brute_components(fps):
+def brute_components(fps, also=lambda i, j: False):
     root = list(range(len(fps)))
 
     def find(i):
@@ -335,11 +335,48 @@ def brute_components(fps):
 
     for i in range(len(fps)):
         for j in range(i):
-            if (fps[i] ^ fps[j]).bit_count() <= 3:
+            if (fps[i] ^ fps[j]).bit_count() <= 3 or also(i, j):
                 root[find(i)] = find(j)
     return [find(i) for i in range(len(fps))]
 
 
+def brute_wide(fps, texts):
+    """Pairs that share 0.8 of their five-word shingles, within the wide radius and in one sampled cell."""
+    wide, n = near_dup.Wide(), len(set(fps))
+    masks, radius = wide.masks(n), wide.radius_for(n)
+    lower = lambda t: [x.lower() for x in (t or "").encode().split()]
+    runs = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} or {tuple(w)} for w in map(lower, texts)]
+
+    def linked(i, j):
+        x = fps[i] ^ fps[j]
+        return x.bit_count() <= radius and any(not x & m for m in masks) and len(runs[i] & runs[j]) >= 0.8 * len(runs[i] | runs[j])
+
+    return linked
+
+
+def test_near_copies_beyond_three_bits(spark):
+    rng = np.random.default_rng(3)
+    word = lambda: "".join(rng.choice(list("abcdefghijklmnopqrstuvwxyz"), 6))
+    rows, groups = [], 40
+    for g in range(groups):
+        base_text = [word() for _ in range(150)]
+        rows.append((3 * g, " ".join(base_text)))
+        for k in (1, 2):
+            copy = list(base_text)
+            for at in rng.choice(150, 2, replace=False):
+                copy[at] = word()
+            rows.append((3 * g + k, " ".join(copy)))
+    rows += [(1000 + i, " ".join(word() for _ in range(150))) for i in range(100)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    narrow, far = ({r["doc_id"] for r in near_dup.keep_one(docs, wide=w).collect()} for w in (None, near_dup.Wide()))
+    clean = {i for i, _ in rows if i >= 1000 or i % 3 == 0}
+    assert clean <= far and len(far - clean) <= 4 < len(narrow - clean)
+    # dealt cells lose no row, and a table of equal rows keeps one
+    assert clean <= {r["doc_id"] for r in near_dup.keep_one(docs, members=8, wide=near_dup.Wide()).collect()}
+    assert near_dup.keep_one(spark.createDataFrame([(7, rows[0][1])] * 50, docs.schema), wide=near_dup.Wide()).count() == 1
+    assert near_dup.keep_one(empty(spark, docs), wide=near_dup.Wide()).count() == 0
+
+
 def test_near_duplicates(spark, sf, docs, odd):
     rows = Q.QUERIES["op10_simhash_near_dup"](spark, sf).collect()
     assert all(int(r["fingerprint"], 16) == brute_fingerprint(docs[r["doc_id"]]["text"]) for r in rows)
@@ -398,7 +435,8 @@ def test_pipeline(spark, sf, docs):
     rules = quality_rules.fit(base.table(spark, sf, "documents"), base.table(spark, sf, "labels"))
     first = [r["doc_id"] for r in quality_rules.decide(base.table(spark, sf, "documents"), rules).filter("kept").collect()]
     assert all(not (s[0] < 10 or 100 * s[4] > 20 * s[0]) for s in (brute_statistics(docs[i]["text"]) for i in first))
-    part = brute_components([brute_fingerprint(docs[i]["text"]) for i in first])
+    fps = [brute_fingerprint(docs[i]["text"]) for i in first]
+    part = brute_components(fps, brute_wide(fps, [docs[i]["text"] for i in first]))
     least = {}
     for i, p in zip(first, part):
         least[p] = min(least.get(p, i), i)
