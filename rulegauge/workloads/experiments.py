@@ -175,29 +175,29 @@ def _(spark, sf):
 
 @add("sweep_t_retail")
 def _(spark, sf):
-    return averaged(sample_size(spark, keep(retail(spark, sf)), retail_rule("economy"), LINE_ID, ["l_shipdate"], (100, 400, 1600)))
+    return averaged(sample_size(spark, keep(retail(spark, sf)), retail_rule("economy"), LINE_ID, ["l_shipdate"], (100, 400, 1600), seeds=SEEDS[:3]))
 
 
 @add("sweep_t_synthetic")
 def _(spark, sf):
-    return averaged(sample_size(spark, keep(synth.syn(spark, ROWS, 0.8)), XY, SYN_ID, ["pos"], (100, 400, 1600)))
+    return averaged(sample_size(spark, keep(synth.syn(spark, ROWS, 0.8)), XY, SYN_ID, ["pos"], (100, 400, 1600), seeds=SEEDS[:3]))
 
 
 @add("sweep_z_retail")
 def _(spark, sf):
-    return averaged(reservoir_size(spark, keep(retail(spark, sf)), retail_rule("economy"), LINE_ID, ["l_shipdate"], (1, 5, 10, 20, 40), seeds=SEEDS[:3]))
+    return averaged(reservoir_size(spark, keep(retail(spark, sf)), retail_rule("economy"), LINE_ID, ["l_shipdate"], (1, 5, 10, 20, 40), seeds=SEEDS[:2]))
 
 
 @add("sweep_z_synthetic")
 def _(spark, sf):
-    return averaged(reservoir_size(spark, keep(synth.syn(spark, ROWS, 0.8)), XY, SYN_ID, ["pos"], (1, 5, 10, 20, 40), seeds=SEEDS[:3]))
+    return averaged(reservoir_size(spark, keep(synth.syn(spark, ROWS, 0.8)), XY, SYN_ID, ["pos"], (1, 5, 10, 20, 40), seeds=SEEDS[:2]))
 
 
 @add("sweep_level_space")
 def _(spark, sf):
     """Sketches of several sizes at three skews, and on retail."""
-    parts = [space(spark, keep(synth.syn(spark, ROWS, z)), XY, SYN_ID, ["pos"], (60_000, 240_000, 960_000), SEEDS[:3], ("levels",), setting=f"family1 z={z}") for z in (0.4, 0.8, 1.8)]
-    parts.append(space(spark, keep(retail(spark, sf)), retail_rule("all"), LINE_ID, ["l_shipdate"], (240_000, 960_000, 3_840_000), SEEDS[:3], ("levels",), 80, 12))
+    parts = [space(spark, keep(synth.syn(spark, ROWS, z)), XY, SYN_ID, ["pos"], (60_000, 240_000, 960_000), SEEDS[:2], ("levels",), setting=f"family1 z={z}") for z in (0.4, 0.8, 1.8)]
+    parts.append(space(spark, keep(retail(spark, sf)), retail_rule("all"), LINE_ID, ["l_shipdate"], (240_000, 960_000, 3_840_000), SEEDS[:2], ("levels",), 80, 12))
     out = parts[0]
     for p in parts[1:]:
         out = out.union(p)
@@ -215,12 +215,12 @@ def _(spark, sf):
 
 @add("sweep_support_retail")
 def _(spark, sf):
-    return averaged(by_support(spark, keep(retail(spark, sf)), support_rules(), LINE_ID, ["l_shipdate"], seeds=SEEDS[:3]))
+    return averaged(by_support(spark, keep(retail(spark, sf)), support_rules(), LINE_ID, ["l_shipdate"], seeds=SEEDS[:2]))
 
 
 @add("sweep_support_web")
 def _(spark, sf):
-    return averaged(by_support(spark, keep(web(spark, sf)), day_rules(), ["event_id"], ["ts"], seeds=SEEDS[:3]))
+    return averaged(by_support(spark, keep(web(spark, sf)), day_rules(), ["event_id"], ["ts"], seeds=SEEDS[:2]))
 
 
 @add("sweep_web_month")
